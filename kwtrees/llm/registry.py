@@ -5,6 +5,8 @@ from __future__ import annotations
 import importlib
 
 _QUERIES = {
+    "op5_packing": "packing",
+    "op7_token_store": "token_store",
     "op9_toxicity": "toxicity",
 }
 
