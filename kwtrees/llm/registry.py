@@ -5,9 +5,13 @@ from __future__ import annotations
 import importlib
 
 _QUERIES = {
+    "op4_line_rules": "line_rules",
     "op5_packing": "packing",
+    "op6_secrets": "secrets",
     "op7_token_store": "token_store",
+    "op8_surrogates": "surrogates",
     "op9_toxicity": "toxicity",
+    "op10_url_rules": "url_rules",
 }
 
 
