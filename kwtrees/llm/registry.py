@@ -5,6 +5,9 @@ from __future__ import annotations
 import importlib
 
 _QUERIES = {
+    "op1_decontaminate": "decontaminate",
+    "op2_jaccard": "jaccard",
+    "op3_bwt": "bwt",
     "op4_line_rules": "line_rules",
     "op5_packing": "packing",
     "op6_secrets": "secrets",
