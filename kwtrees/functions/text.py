@@ -77,10 +77,10 @@ def stem_word(word: str) -> str:
 
 def stem_vocabulary(terms: DataFrame) -> DataFrame:
     """term, stem: the stemmer runs once per distinct word, in Arrow batches."""
-    import pandas as pd
+    from pyspark.sql.functions import PandasUDFType, pandas_udf
 
-    @F.pandas_udf("string")
-    def stem(words: pd.Series) -> pd.Series:
+    @pandas_udf("string", PandasUDFType.SCALAR)
+    def stem(words):
         return words.map(stem_word, na_action="ignore")
 
     return terms.select("term").distinct().withColumn("stem", stem("term"))
