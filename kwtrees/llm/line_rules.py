@@ -1,7 +1,6 @@
 """Quality rules, with cross-document line frequency. DataFrame functions only.
 
-Lines are normalised (ASCII letters lower-cased, digits alike, white space
-collapsed) and hashed; for every host the distinct documents that hold a line are
+Lines are normalised (lower case, numbers alike, white space collapsed) and hashed; for every host the distinct documents that hold a line are
 counted, where copies of one text are one document. Lines above the limit are
 boilerplate; a document is rejected if little is left without them.
 
@@ -12,8 +11,6 @@ alone has no line; an empty table gives an empty result.
 
 from __future__ import annotations
 
-import string
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,8 +22,6 @@ MAX_DOCS = 50
 MIN_SHARE_PERCENT = 50
 MIN_LEFT = 10
 _BLANK = " \t\n\x0b\f\r"
-_FROM = string.ascii_uppercase + string.digits
-_TO = string.ascii_lowercase + "0" * 10
 
 
 def measured(docs: DataFrame, host: str = "source") -> DataFrame:
@@ -36,13 +31,12 @@ def measured(docs: DataFrame, host: str = "source") -> DataFrame:
     rows = rows.select("doc_id", "host", "text", F.xxhash64("text").alias("text_hash"),
                        F.array_remove(F.split("text", r"[\x20\x09-\x0D]+", -1), "").alias("words"),
                        F.filter(F.split("text", "\n", -1), lambda x: F.btrim(x, F.lit(_BLANK)) != "").alias("lines"))
-    at = lambda i, k: F.element_at("words", i + k)
-    windows = F.when(F.size("words") >= 5, F.transform(F.sequence(F.lit(1), F.size("words") - 4), lambda i: F.xxhash64(*(at(i, k) for k in range(5))))).otherwise(F.array().cast("array<bigint>"))
-    squeezed = lambda x: F.regexp_replace(F.translate(F.btrim(x, F.lit(_BLANK)), _FROM, _TO), r"[\x20\x09-\x0D]+", " ")
+    windows = F.slice(F.transform("words", lambda x, i: F.xxhash64(x, *(F.get("words", i + k) for k in range(1, 5)))), F.lit(1), F.greatest(F.size("words") - 4, F.lit(0)))
+    squeezed = lambda x: F.regexp_replace(F.regexp_replace(F.lower(F.btrim(x, F.lit(_BLANK))), "[0-9]+", "0"), r"[\x20\x09-\x0D]+", " ")
     rows = rows.select(
         "doc_id", "host", "text_hash", F.size("words").cast("long").alias("n_words"),
-        F.length(F.translate("text", _BLANK, "")).cast("long").alias("word_chars"),
-        (F.length("text") - F.length(F.translate("text", "#*$%&|<>", ""))).cast("long").alias("n_symbols"),
+        F.length(F.array_join("words", "")).cast("long").alias("word_chars"),
+        F.regexp_count("text", F.lit("[#*$%&|<>]")).cast("long").alias("n_symbols"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         windows.alias("windows"), F.transform("lines", squeezed).alias("lines"))
     rows = rows.withColumn("sorted", F.when(F.size(F.array_distinct("windows")) < F.size("windows"), F.array_sort(F.transform("windows", lambda h, i: F.struct(h.alias("h"), i.alias("i"))))).otherwise(F.array().cast("array<struct<h:bigint,i:int>>")))
@@ -51,7 +45,7 @@ def measured(docs: DataFrame, host: str = "source") -> DataFrame:
     cover = F.aggregate("found", F.struct(F.lit(0).cast("long").alias("n"), F.lit(-5).alias("last")),
                         lambda a, x: F.struct((a["n"] + F.least(F.lit(5), x - a["last"])).alias("n"), x.alias("last")), lambda a: a["n"])
     return rows.select("doc_id", "host", "text_hash", "n_words", "word_chars", "n_symbols", "n_dup_lines", cover.alias("n_repeat_words"),
-                       F.array_distinct(F.transform("lines", lambda x: F.struct(F.xxhash64(x).alias("line"), F.size(F.split(x, " ", -1)).alias("words")))).alias("lines"))
+                       F.array_distinct(F.transform("lines", lambda x: F.struct(F.xxhash64(x).alias("line"), (F.length(x) - F.length(F.replace(x, F.lit(" "), F.lit(""))) + 1).alias("words")))).alias("lines"))
 
 
 def _lines(docs: DataFrame) -> DataFrame:
@@ -67,7 +61,7 @@ def frequent_lines(docs: DataFrame, max_docs: int = MAX_DOCS) -> DataFrame:
 def verdicts(docs: DataFrame, host: str = "source", max_docs: int = MAX_DOCS) -> DataFrame:
     """One row per row of docs: doc_id, the base rules' counts, base_failed,
     line_words, removed_words, depleted and kept."""
-    rows = measured(docs, host)
+    rows = C.materialize(measured(docs, host), "line-rules")  # the texts are read once
     gone = _lines(rows).join(frequent_lines(rows, max_docs), ["host", "line"]).groupBy("doc_id", "host", "text_hash", "line").agg(F.max("words").alias("words"))
     gone = gone.groupBy("doc_id", "host", "text_hash").agg(F.sum("words").alias("removed_words"))
     gone = gone.select(F.col("doc_id").alias("g_id"), F.col("host").alias("g_host"), F.col("text_hash").alias("g_hash"), "removed_words")
@@ -92,7 +86,7 @@ WITH d AS (SELECT doc_id, coalesce(text, '') AS text, coalesce(source, chr(1)) A
 grams AS (SELECT doc_id, i, w[i:i+4] AS g FROM (SELECT doc_id, w, unnest(range(1, len(w) - 3)) AS i FROM d)),
 twice AS (SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, g) AS n FROM grams) WHERE n > 1),
 rep AS (SELECT doc_id, count(DISTINCT i + k) AS n FROM twice, range(5) r(k) GROUP BY doc_id),
-norm AS (SELECT doc_id, host, text, list_distinct(list_transform(lines, lambda x: regexp_replace(translate(regexp_replace(x, '^[\\x20\\x09-\\x0D]+|[\\x20\\x09-\\x0D]+$', '', 'g'), '{_FROM}', '{_TO}'), '[\\x20\\x09-\\x0D]+', ' ', 'g'))) AS ls FROM d),
+norm AS (SELECT doc_id, host, text, list_distinct(list_transform(lines, lambda x: regexp_replace(regexp_replace(lower(regexp_replace(x, '^[\\x20\\x09-\\x0D]+|[\\x20\\x09-\\x0D]+$', '', 'g')), '[0-9]+', '0', 'g'), '[\\x20\\x09-\\x0D]+', ' ', 'g'))) AS ls FROM d),
 l AS (SELECT doc_id, host, text, unnest(ls) AS line FROM norm),
 freq AS (SELECT host, line FROM l GROUP BY host, line HAVING count(DISTINCT text) > {MAX_DOCS}),
 gone AS (SELECT doc_id, sum(len(string_split(line, ' '))) AS n FROM l JOIN freq USING (host, line) GROUP BY doc_id),
