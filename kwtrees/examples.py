@@ -38,7 +38,7 @@ def trace_of_example(spark: SparkSession) -> list[tuple[int, str, int]]:
     parameterized queries had been issued. C1: complaint, C2: product, C3: both."""
     ctx = shop(spark, KeywordQuery(("one", "two"), 3, "or", 2))
     names = {"complaint*": "C1", "product*": "C2"}
-    h = SearchHandle(ctx, tie_mode="inclusive", wave=1)
+    h = SearchHandle(ctx, tie_mode="inclusive", wave=1, initial="all")
     out = [(1, "C2", 0)]
     h.step(3)
     out = [(1, "C2", h.counters["parameterized_queries"])]

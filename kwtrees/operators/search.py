@@ -206,7 +206,7 @@ class SearchHandle:
     Deltas are kept (persisted) with what they hold beyond the answers already
     given, so ``next`` goes on where the last page ended."""
 
-    def __init__(self, ctx: Context, nets: list[Network] | None = None, policy: str = "promising", tie_mode: str = "deterministic", wave: int = 4, seed: int = 0, keep_deltas: bool = False):
+    def __init__(self, ctx: Context, nets: list[Network] | None = None, policy: str = "promising", tie_mode: str = "deterministic", wave: int = 4, seed: int = 0, keep_deltas: bool = False, initial: str = "lazy"):
         _monotone(ctx.combine)
         self.ctx, self.policy, self.tie_mode, self.wave = ctx, policy, tie_mode, wave
         self.states = [Prefix(ctx, n) for n in (ctx.nets if nets is None else nets)]
@@ -215,6 +215,8 @@ class SearchHandle:
         self.limit = 0
         self.deltas: list[DataFrame] = []
         self.keep = keep_deltas
+        self.initial = initial  # "all": every network's top blocks first; "lazy": a network once its bound asks for it
+        self.width = 1
         self.given = 0
         self.turn = 0
         self.trace: list = []
@@ -238,11 +240,12 @@ class SearchHandle:
             self.turn += 1
             return [live[self.turn % len(live)]]
         fresh = [s for s in live if not any(s.read)]
-        if fresh:  # the initial round: the top blocks of every network, in one job
+        if fresh and (self.initial == "all" or self.policy == "round_robin"):  # one job for all
             return fresh
         live.sort(key=lambda s: (-s.bound(), s.net.canon))
         kth = self.queue[want - 1]["key"] if len(self.queue) >= want else EXHAUSTED
-        return [s for s in live[: self.wave] if s is live[0] or s.bound() >= kth]
+        width, self.width = self.width, min(self.wave, 2 * self.width)
+        return [s for s in live[:width] if s is live[0] or s.bound() >= kth]
 
     def step(self, want: int) -> bool:
         picked = self._pick(want)
