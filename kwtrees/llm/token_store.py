@@ -34,8 +34,8 @@ from . import tokens
 MAGIC = b"KWT1"
 END_ID = 2
 #: Ids of a shard, about, and of a block.
-SHARD_IDS = 4 << 20
-BLOCK_IDS = 1 << 19
+SHARD_IDS = 1 << 20
+BLOCK_IDS = 1 << 18
 MAX_SHARDS = 8192
 NO_ID = np.iinfo(np.int64).min
 #: Byte count of each of a control byte's four values.
@@ -92,7 +92,7 @@ def tokenize(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
 
     def run(batches):
         make = tokens.encoder(tokenizer, "gap").encode
-        for batch in C.chunks(batches):
+        for batch in C.chunks(batches, remember=True):
             ids = [x + last for x in make(batch.column("text").to_pylist())]
             yield C.batch_of(schema, batch.column("doc_id"), [len(x) // 2 for x in ids], ids)
 

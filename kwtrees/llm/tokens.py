@@ -14,10 +14,13 @@ import unicodedata
 
 import numpy as np
 
+from . import common
+
 #: Pieces a worker remembers for good, the first it meets (the frequent ones are
 #: soon among them); later ones are remembered for the batch at hand.
-REMEMBER = 300_000
+REMEMBER = 450_000
 _LOADED: dict[tuple[str, str], "Encoder"] = {}
+common.FORGET.append(_LOADED.clear)
 
 
 def tokenizer_path(name: str) -> str:
@@ -112,17 +115,14 @@ class Encoder:
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 16-bit ids of each text."""
-        cut = [(t.replace("\n", " ") if self.gap else t).split(" ") for t in texts]
+        cut = [(t.lower().replace("\n", " ") if self.gap and self._plain(t) else t).split(" ") for t in texts]
         heads: list[bytes | None] = [b""] * len(texts)
         if not self.gap:  # a text's first piece has no space before it
             first = [p.pop(0) for p in cut]
             plain = [bool(f) and self._plain(f) and not f[-1].isspace() for f in first]
             done = iter(self._merge([f for f, ok in zip(first, plain) if ok]))
             heads = [next(done) if ok else None for ok in plain]
-        missing: set[str] = set()
-        for pieces in cut:
-            missing.update(pieces)
-        missing.difference_update(self.known)
+        missing = set().union(*cut).difference(self.known)
         self.passing = {}
         if missing:
             self._learn(missing)
