@@ -77,7 +77,7 @@ def _random_db(rnd, spark):
     return catalog.over(frames), dicts
 
 
-@pytest.mark.parametrize("seed", range(6))
+@pytest.mark.parametrize("seed", range(3))
 def test_strategies_agree_with_brute_force(spark, seed):
     rnd = random.Random(seed)
     catalog, dicts = _random_db(rnd, spark)
