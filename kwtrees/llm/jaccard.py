@@ -9,12 +9,11 @@ groups by hash, and the prefix is extended until two similar sets must share two
 shingles of some group, so pairs of them are indexed. Sets that meet in an index
 entry are verified with their whole sets.
 
-Entries are never expanded into all their pairs at once: every set first verifies
-against the leader it meets most often, components form, and only entries that
-still span several components go on; the last round takes what is left between
-different components. Sets already connected need no further pair, so groups of
-near copies cost about one verification a member, and no link between different
-texts is lost for the components.
+Entries are never expanded into pairs. They only tie sets into clusters of
+candidates, by each entry's first set; a cluster's sets are verified in blocks of
+bounded size, all sets of two blocks at once by matrix products over their
+shingles, and only a spanning forest of the links that hold leaves a block. No
+link between different texts is lost for the components.
 
 Shuffled postings are packed: a row carries the shingles that one chunk of
 documents has in one hash range, in six bytes each.
@@ -46,7 +45,8 @@ FREQUENT = 3
 #: Sets of a length band from this size on index pairs of frequent shingles, one
 #: group for so many shingles of the set.
 PAIRED_FROM, PER_GROUP = 24, 12
-ROUNDS = 3
+#: Sets of a block, and holders from which a shingle is counted by matrix product.
+BLOCK_SETS, DENSE = 1024, 16
 _U = np.uint64
 _LOW = _U((1 << 48) - 1)
 
@@ -60,7 +60,7 @@ def shingles(texts: list[bytes], words: int = WORDS):
     with np.errstate(over="ignore"):
         for i in range(words):
             part = np.zeros(len(h), _U)
-            part[: len(h) - i] = h[i:]
+            part[: max(0, len(h) - i)] = h[i:]
             rolled = rolled * k + part
     left = first[1:][doc] - np.arange(len(h))
     whole = C.mix(rolled[left >= words])
@@ -134,12 +134,14 @@ def postings(docs: DataFrame, buckets: int, words: int = WORDS) -> DataFrame:
             order = np.argsort(bucket.astype(np.int32), kind="stable")
             s, of, bucket = s[order], of[order], bucket[order].astype(np.int64)
             new = np.flatnonzero(np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (of[1:] != of[:-1]))))
+            long = np.diff(np.append(new, len(s)))
+            new = np.repeat(new, -(-long // 255)) + 255 * (np.arange(int((-(-long // 255)).sum())) - np.repeat(np.cumsum(-(-long // 255)) - -(-long // 255), -(-long // 255)))
             length = np.diff(np.append(new, len(s)))
             head = np.flatnonzero(np.concatenate(([True], np.diff(bucket[new]) != 0)))
             raw, keys = _six(s & _LOW).tobytes(), key[of[new]].astype("<u8").tobytes()
-            size, runs = n[of[new]].astype("<u4").tobytes(), length.astype("<u4").tobytes()
+            size, runs = n[of[new]].astype("<u4").tobytes(), length.astype(np.uint8).tobytes()
             stop, at = np.append(head[1:], len(new)), np.append(new, len(s))
-            rows = [(int(bucket[at[a]]), keys[8 * a : 8 * b], size[4 * a : 4 * b], runs[4 * a : 4 * b], raw[6 * at[a] : 6 * at[b]]) for a, b in zip(head.tolist(), stop.tolist())]
+            rows = [(int(bucket[at[a]]), keys[8 * a : 8 * b], size[4 * a : 4 * b], runs[a:b], raw[6 * at[a] : 6 * at[b]]) for a, b in zip(head.tolist(), stop.tolist())]
             yield C.batch_of(schema, *map(list, zip(*rows)))
 
     return C.id_text(docs).select("text").mapInArrow(run, "bucket int, keys binary, sizes binary, runs binary, tokens binary")
@@ -154,7 +156,7 @@ def _shared(table: pa.Table) -> pa.Table:
     col = {c: table.column(c).to_pylist() for c in ("keys", "sizes", "runs", "tokens")}
     key = np.frombuffer(b"".join(col["keys"]), "<u8")
     size = np.frombuffer(b"".join(col["sizes"]), "<u4")
-    runs = np.frombuffer(b"".join(col["runs"]), "<u4")
+    runs = np.frombuffer(b"".join(col["runs"]), np.uint8)
     token = _from_six(b"".join(col["tokens"]))
     del col
     classes, number = np.unique(key, return_inverse=True)
@@ -253,7 +255,7 @@ def signatures(n: int, tokens: np.ndarray, rank: np.ndarray, edges: np.ndarray)
         for step in range(1, int(np.bincount(g).max()) if len(g) else 0):
             same = g[step:] == g[:-step]
             x, y = t[step:][same], t[:-step][same]
-            out.append(C.mix(np.minimum(x, y) * _U(0xC2B2AE3D27D4EB4F) + np.maximum(x, y) + salt * _U(3)))
+            out.append(C.mix(C.mix(np.minimum(x, y) ^ salt) + np.maximum(x, y)))
     return np.unique(np.concatenate(out))
 
 
@@ -263,35 +265,106 @@ def _index(live: DataFrame, edges: list[int]) -> DataFrame:
 
     def run(batches):
         for batch in batches:
+            held, owners, size = [], [], 0
             for key, n, shared, rank in zip(*(batch.column(c).to_pylist() for c in ("key", "n", "shared", "rank"))):
-                got = signatures(n, np.frombuffer(shared, "<u8"), np.frombuffer(rank, np.uint8), ends)
-                yield C.batch_of(schema, got.view(np.int64), np.full(len(got), key, np.int64))
+                got = signatures(n, np.frombuffer(shared, "<u8"), np.frombuffer(rank, np.uint8), ends).view(np.int64)
+                held.append(got)
+                owners.append(np.full(len(got), key, np.int64))
+                size += len(got)
+                if size > 1 << 18:
+                    yield C.batch_of(schema, np.concatenate(held), np.concatenate(owners))
+                    held, owners, size = [], [], 0
+            if held:
+                yield C.batch_of(schema, np.concatenate(held), np.concatenate(owners))
 
     return live.mapInArrow(run, "entry long, key long")
 
 
-def _verified(pairs: DataFrame, live: DataFrame) -> DataFrame:
-    """pairs: a, b. Those that link, by their whole sets (shingles that no other
-    class holds are in no intersection, so the shared ones and the size decide)."""
-    one = live.select(F.col("key").alias("a"), F.col("n").alias("na"), F.col("shared").alias("sa"))
-    two = live.select(F.col("key").alias("b"), F.col("n").alias("nb"), F.col("shared").alias("sb"))
-    sizes = live.select("key", "n")
-    near = pairs.join(sizes.withColumnsRenamed({"key": "a", "n": "na"}), "a").join(sizes.withColumnsRenamed({"key": "b", "n": "nb"}), "b")
-    near = near.where("100 * least(na, nb) >= %d * greatest(na, nb)" % PERCENT).select("a", "b")
-    rows = near.join(one, "a").join(two, "b")
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+def _heads(batches):
+    """Rows ordered by entry: each set tied to its entry's first one."""
+    last = head = None
+    for batch in batches:
+        entry, key = batch.column("entry").to_numpy(), batch.column("key").to_numpy()
+        if not len(entry):
+            continue
+        new = np.concatenate(([last is None or entry[0] != last], entry[1:] != entry[:-1]))
+        if new[0]:
+            head = key[0]
+        first = np.concatenate(([head], key[new][1:] if new[0] else key[new]))
+        of = first[np.cumsum(new) - (1 if new[0] else 0)]
+        last, head = entry[-1], of[-1]
+        tied = of != key
+        a, b = np.unique(np.stack([key[tied], of[tied]]), axis=1)
+        yield C.batch_of(_BLOCK, a, b)
+
+
+_BLOCK = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+
+def block_links(keys: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Links among the sets of a block, as a spanning forest of their components.
+    Intersections are counted for all sets at once: by matrix products for
+    shingles that many hold, by pairing the holders for the rest."""
+    m = len(sets)
+    owner = np.repeat(np.arange(m), [len(x) for x in sets])
+    token = np.concatenate(sets)
+    order = np.argsort(token, kind="stable")
+    token, owner = token[order], owner[order]
+    first = np.flatnonzero(np.concatenate(([True], token[1:] != token[:-1])))
+    count = np.diff(np.append(first, len(token)))
+    both = np.zeros(m * m, np.int64)
+    many = count >= DENSE
+    few = np.repeat(~many, count)
+    t, o = token[few], owner[few]
+    for step in range(1, min(DENSE, m)):
+        same = t[step:] == t[:-step]
+        x, y = o[step:][same], o[:-step][same]
+        both += np.bincount(np.minimum(x, y) * m + np.maximum(x, y), minlength=m * m)
+    both = both.reshape(m, m)
+    both = both + both.T
+    held, column = owner[~few], np.repeat(np.arange(int(many.sum())), count[many])
+    for at in range(0, int(many.sum()), 2048):
+        part = (column >= at) & (column < at + 2048)
+        grid = np.zeros((m, 2048), np.float32)
+        grid[held[part], column[part] - at] = 1.0
+        both += np.rint(grid @ grid.T).astype(np.int64)
+    np.fill_diagonal(both, 0)
+    linked = 100 * both >= PERCENT * (sizes[:, None] + sizes[None, :] - both)
+    np.fill_diagonal(linked, False)
+    out, fresh = [], np.ones(m, bool)
+    for i in range(m):
+        if fresh[i]:
+            fresh[i], todo = False, [i]
+            while todo:
+                at = todo.pop()
+                near = np.flatnonzero(linked[at] & fresh)
+                fresh[near] = False
+                todo += near.tolist()
+                out += [(int(keys[at]), int(keys[j])) for j in near.tolist()]
+    return out
 
-    def run(batches):
-        for batch in batches:
-            out = []
-            for a, b, na, nb, sa, sb in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "na", "nb", "sa", "sb"))):
-                both = len(np.intersect1d(np.frombuffer(sa, "<u8"), np.frombuffer(sb, "<u8"), assume_unique=True))
-                if 100 * both >= PERCENT * (na + nb - both):
-                    out.append((a, b))
-            if out:
-                yield C.batch_of(schema, *map(list, zip(*out)))
 
-    return rows.mapInArrow(run, "a long, b long")
+def _blocks(batches):
+    """Rows ordered by cluster and pair of blocks: the links of each."""
+    held: list[tuple] = []
+
+    def close():
+        if len(held) < 2:
+            return []
+        keys, sizes, sets = zip(*(r[1:] for r in held))
+        return block_links(np.array(keys, np.int64), np.array(sizes, np.int64), [np.frombuffer(x, "<u8") for x in sets])
+
+    for batch in batches:
+        out = []
+        for row in zip(zip(*(batch.column(c).to_pylist() for c in ("cluster", "i", "j"))), *(batch.column(c).to_pylist() for c in ("key", "n", "shared"))):
+            if held and row[0] != held[0][0]:
+                out += close()
+                held = []
+            held.append(row)
+        if out:
+            yield C.batch_of(_BLOCK, *map(list, zip(*out)))
+    if out := close():
+        yield C.batch_of(_BLOCK, *map(list, zip(*out)))
 
 
 def links(docs: DataFrame, total: int, words: int = WORDS) -> DataFrame:
@@ -307,34 +380,16 @@ def links(docs: DataFrame, total: int, words: int = WORDS) -> DataFrame:
     most = live.agg(F.max("n")).first()[0]
     if most is None:
         return spark.createDataFrame([], "a long, b long")
-    entries = _index(live, _edges(2 * most + 2))
-    many = entries.groupBy("entry").agg(F.count("*").alias("c")).where("c > 1").select("entry")
-    entries = C.materialize(entries.join(many, "entry"), "jaccard-index")
-    found = tested = None
-    for last in [False] * ROUNDS + [True]:
-        now = entries.withColumn("root", F.col("key"))
-        if found is not None:
-            roots = C.materialize(components(found), "jaccard-roots")
-            now = entries.join(roots.withColumnRenamed("node", "key"), "key", "left").withColumn("root", F.coalesce("root", "key"))
-            open_ = now.groupBy("entry").agg(F.min("root").alias("x"), F.max("root").alias("y")).where("x <> y").select("entry")
-            now = C.materialize(now.join(open_, "entry"), "jaccard-open")
-            if now.isEmpty():
-                break
-        if last:
-            left = now.select("entry", F.col("key").alias("a"), F.col("root").alias("ra"))
-            pairs = left.join(now.select("entry", F.col("key").alias("b"), F.col("root").alias("rb")), "entry").where("ra < rb").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-        else:  # each class against the leader, of another component, that it meets most often
-            heads = now.groupBy("entry").agg(F.min(F.struct("root", "key")).alias("h")).select("entry", F.col("h.root").alias("hr"), F.col("h.key").alias("hk"))
-            met = now.join(heads, "entry").where("root <> hr").groupBy("key", "hk").agg(F.count("*").alias("c"))
-            met = met.groupBy("key").agg(F.max_by("hk", F.struct("c", "hk")).alias("hk"))
-            pairs = met.select(F.least("key", "hk").alias("a"), F.greatest("key", "hk").alias("b")).distinct()
-        if tested is not None:
-            pairs = pairs.join(tested, ["a", "b"], "left_anti")
-        pairs = C.materialize(pairs, "jaccard-pairs")
-        new = C.materialize(_verified(pairs, live), "jaccard-links")
-        found = new if found is None else found.unionByName(new)
-        tested = pairs if tested is None else tested.unionByName(pairs)
-    return found
+    entries = _index(live, _edges(2 * most + 2)).repartition("entry").sortWithinPartitions("entry", "key")
+    met = entries.mapInArrow(_heads, "a long, b long").distinct()
+    clusters = C.materialize(components(met), "jaccard-clusters").select(F.col("node").alias("key"), F.col("root").alias("cluster"))
+    count = clusters.groupBy("cluster").agg(F.ceil(F.count("*") / BLOCK_SETS).cast("int").alias("blocks"))
+    rows = live.select("key", "n", "shared").join(clusters, "key").join(count, "cluster")
+    rows = rows.withColumn("own", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
+    rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    rows = rows.select("cluster", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "key", "n", "shared")
+    rows = rows.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "key")
+    return C.materialize(rows.mapInArrow(_blocks, "a long, b long"), "jaccard-links")
 
 
 def linked(docs: DataFrame, words: int = WORDS) -> DataFrame:
