@@ -33,7 +33,7 @@ from . import common as C
 LENGTH = 200
 SEED = 32
 #: Bytes of run texts that one merge takes up, and of a shard.
-MERGE_BYTES, SHARD_BYTES = 4 << 20, 1 << 20
+MERGE_BYTES, SHARD_BYTES = 4 << 20, 2 << 20
 _U = np.uint64
 _POWERS = C.Powers()
 _RUNS = "seed long, content long, key long, at int, size int"
@@ -130,7 +130,7 @@ def shard(texts: list[bytes], length: int = LENGTH) -> Shard:
     key = _first_eight(data)[at]
     for _, shift in [(0, 0), *steps(length)]:
         key = _pair(rank, at, shift) if shift else key
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         rank = _ranks(key[order], order, len(data))
     return Shard(data, order, length)
 
@@ -210,6 +210,25 @@ def _run_rows(rows: DataFrame) -> DataFrame:
     return rows.select("key", "text").mapInArrow(run, _RUNS)
 
 
+def _distinct_runs(rows: DataFrame) -> DataFrame:
+    """The distinct runs of each chunk of documents, with how often they occur
+    there and one place: what many documents share is one row a chunk."""
+    schema = pa.schema([("seed", pa.int64()), ("content", pa.int64()), ("n", pa.int64()), ("key", pa.int64()), ("at", pa.int32()), ("size", pa.int32())])
+
+    def run(batches):
+        for batch in C.chunks(batches):
+            doc, at, size, seed, content = runs(C.utf8(batch.column("text")))
+            if len(doc):
+                key = batch.column("key").to_numpy()
+                order = np.lexsort((content, seed))
+                s, c = seed[order], content[order]
+                first = np.flatnonzero(np.concatenate(([True], (s[1:] != s[:-1]) | (c[1:] != c[:-1]))))
+                n, take = np.diff(np.append(first, len(s))), order[first]
+                yield C.batch_of(schema, seed[take].view(np.int64), content[take].view(np.int64), n, key[doc[take]], at[take].astype(np.int32), size[take].astype(np.int32))
+
+    return rows.select("key", "text").mapInArrow(run, "seed long, content long, n long, key long, at int, size int")
+
+
 _MET = pa.schema([("seed", pa.int64()), ("content", pa.int64()), ("n", pa.int64()), ("contexts", pa.int64()), ("key", pa.int64()), ("at", pa.int32()), ("size", pa.int32())])
 
 
@@ -275,7 +294,7 @@ def _solve(batches):
 def repeats(docs: DataFrame) -> DataFrame:
     """doc_id, text and ``spans``: packed byte ranges to remove, per row."""
     rows = _keyed(docs)
-    counted = _run_rows(rows).repartition("seed").groupBy("seed", "content").agg(F.count("*").alias("n"), F.min(F.struct("key", "at", "size")).alias("r"))
+    counted = _distinct_runs(rows).repartition("seed").groupBy("seed", "content").agg(F.sum("n").alias("n"), F.min(F.struct("key", "at", "size")).alias("r"))
     counted = counted.select("seed", "content", "n", "r.*").sortWithinPartitions("seed", "content")
     met = C.materialize(counted.mapInArrow(_met_again, "seed long, content long, n long, contexts long, key long, at int, size int"), "repeat-seeds")
     same = met.where("contexts = 1").select("seed", "content", F.lit(None).cast("binary").alias("spans"))
