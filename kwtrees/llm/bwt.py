@@ -112,25 +112,27 @@ def steps(length: int) -> list[tuple[int, int]]:
 def _ranks(keys: np.ndarray, order: np.ndarray, n: int) -> np.ndarray:
     """Rank, from 1, of each position in order, given its sorted keys; 0 for the
     positions of the filling."""
-    out = np.zeros(n, np.int64)
+    out = np.zeros(n, np.int32)
     if len(order):
-        out[order] = 1 + np.cumsum(np.concatenate(([0], keys[1:] != keys[:-1])))
+        step = np.ones(len(order), np.int32)
+        step[1:] = keys[1:] != keys[:-1]
+        out[order] = np.cumsum(step, dtype=np.int32)
     return out
 
 
 def _pair(rank: np.ndarray, at: np.ndarray, shift: int) -> np.ndarray:
-    far = at + shift
-    return rank[at] << 32 | np.where(far < len(rank), rank[np.minimum(far, len(rank) - 1)], 0)
+    ahead = np.concatenate((rank[shift:], np.zeros(shift, rank.dtype)))
+    return rank[at].astype(np.int64) << 32 | ahead[at]
 
 
 def shard(texts: list[bytes], length: int = LENGTH) -> Shard:
     """Suffix order and transform of one shard."""
     data = np.frombuffer(b"\0".join(texts) + bytes(1 + length), np.uint8)
-    at = np.arange(len(data) - length)
+    at = np.arange(len(data) - length, dtype=np.int32)
     key = _first_eight(data)[at]
     for _, shift in [(0, 0), *steps(length)]:
         key = _pair(rank, at, shift) if shift else key
-        order = np.argsort(key)
+        order = np.argsort(key).astype(np.int32)
         rank = _ranks(key[order], order, len(data))
     return Shard(data, order, length)
 
@@ -140,7 +142,7 @@ def merge(one: Shard, two: Shard) -> tuple[Shard, np.ndarray]:
     block of its ``length``-byte prefix: suffixes of one block are equal so far."""
     cut = len(one.data)
     data = np.concatenate((one.data, two.data))
-    a, b = one.order, two.order + cut
+    a, b = one.order, two.order + np.int32(cut)
     head = np.concatenate((one.head, two.head))
     order, rank = _interleave(a, b, head[a], head[b], len(data))
     for _, shift in steps(one.length):
@@ -157,7 +159,7 @@ def _interleave(a: np.ndarray, b: np.ndarray, key_a: np.ndarray, key_b: np.ndarr
     at_b = np.searchsorted(key_a, key_b, side="right") + np.arange(len(b))
     from_b = np.zeros(len(a) + len(b), bool)
     from_b[at_b] = True
-    order, keys = np.empty(len(from_b), np.int64), np.empty(len(from_b), key_a.dtype)
+    order, keys = np.empty(len(from_b), np.int32), np.empty(len(from_b), key_a.dtype)
     order[from_b], order[~from_b] = b, a
     keys[from_b], keys[~from_b] = key_b, key_a
     return order, _ranks(keys, order, n)
@@ -177,7 +179,7 @@ def repeated(texts: list[bytes], weights: np.ndarray, length: int = LENGTH, shar
         parts = [m[0] for m in merged] + parts[len(parts) - len(parts) % 2 :]
     whole = parts[0]
     if blocks is None:  # a single shard: its blocks by comparing neighbours
-        empty = Shard(np.zeros(0, np.uint8), np.zeros(0, np.int64), length)
+        empty = Shard(np.zeros(0, np.uint8), np.zeros(0, np.int32), length)
         whole, blocks = merge(whole, empty)
     last = np.append(piece[1:] != piece[:-1], True)  # of its shard, followed by the filling
     taken = size + 1 + np.where(last, length, 0)

@@ -9,6 +9,7 @@ never read, so clashing names in the input cannot reach its plan.
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -68,8 +69,17 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def bound_batches(spark: SparkSession) -> None:
+    """Rows per Arrow batch, unless the session already has a value of its own:
+    texts are long, and a worker holds several batches at once."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(name) == "10000":
+        spark.conf.set(name, "2000")
+
+
 def id_text(docs: DataFrame) -> DataFrame:
     """doc_id and text only; null text is empty."""
+    bound_batches(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"),
                        F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
 
@@ -149,9 +159,26 @@ def split_words(texts: list[bytes], kind: str, lower: bool = True, stems: tuple[
     return (*out, [of(np.minimum(end, start + n)) for n in stems]) if stems else out
 
 
-def chunks(batches: Iterator[pa.RecordBatch], limit: int = CHUNK_BYTES, text: str = "text"):
+def _give_back() -> None:
+    """Return memory that a reused worker has freed but still holds."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        return
+
+
+#: Called when a reused worker begins with something else: frees remembered pieces.
+FORGET: list = []
+
+
+def chunks(batches: Iterator[pa.RecordBatch], limit: int = CHUNK_BYTES, text: str = "text", remember: bool = False):
     """Re-cut Arrow batches so that each piece has about ``limit`` bytes of text
     (one text of more is a piece of its own): bounds a worker's memory."""
+    if not remember:
+        for forget in FORGET:
+            forget()
+        _give_back()
     for batch in batches:
         if not batch.num_rows:
             continue

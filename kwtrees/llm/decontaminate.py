@@ -161,15 +161,20 @@ def item_blocks(benchmark: DataFrame, window: int, block_bytes: int = BLOCK_BYTE
         yield Items([r.item_id for r in got], [r.text.encode() for r in got], window)
 
 
-def locate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
+def locate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES, finish=None, finished: str | None = None) -> DataFrame:
     """All columns of docs with ``found`` (maximal verbatim matches: item, its
-    word, the document's word, number of words) and ``n_words``."""
+    word, the document's word, number of words) and ``n_words``. ``finish`` turns
+    each batch of that into one of the schema ``finished``, in the same worker
+    that has searched the last block of items."""
+    C.bound_batches(docs.sparkSession)
     out = docs.withColumn("found", F.array().cast(_FOUND)).withColumn("n_words", F.lit(0).cast("long"))
     schema = out.schema
-    for items in item_blocks(benchmark, window, block_bytes):
+    blocks = list(item_blocks(benchmark, window, block_bytes))
+    for items in blocks:
         sent = docs.sparkSession.sparkContext.broadcast(items)
+        last = finish if items is blocks[-1] else None
 
-        def run(batches, sent=sent):
+        def run(batches, sent=sent, last=last):
             items = sent.value
             for batch in C.chunks(batches, SHARD_BYTES):
                 (doc, word, item, inner, long), n = matches(C.utf8(batch.column("text")), items)
@@ -180,9 +185,10 @@ def locate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_by
                 columns = list(batch.columns)
                 columns[names.index("found")] = pa.array(found, _FOUND_TYPE)
                 columns[names.index("n_words")] = pa.array(n.astype(np.int64))
-                yield pa.RecordBatch.from_arrays(columns, names=names)
+                out = pa.RecordBatch.from_arrays(columns, names=names)
+                yield last(out) if last else out
 
-        out = out.mapInArrow(run, schema)
+        out = out.mapInArrow(run, finished if last else schema)
     return out
 
 
@@ -198,27 +204,26 @@ def judged(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """Per row: doc_id, n_words, n_hit, n_items, items_sha256, contaminated."""
     schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_hit", pa.int64()), ("n_items", pa.int64()), ("items_sha256", pa.string()), ("contaminated", pa.bool_())])
 
-    def run(batches):
-        for batch in batches:
-            found, n = batch.column("found").to_pylist(), batch.column("n_words").to_pylist()
-            hit = [_covered(f) for f in found]
-            items = [sorted({m["item"] for m in f}) for f in found]
-            yield C.batch_of(schema, batch.column("doc_id"), n, hit, [len(x) for x in items], [hashlib.sha256(",".join(x).encode()).hexdigest() for x in items], [h > 0 and 20 * h >= w for h, w in zip(hit, n)])
+    def digest(batch: pa.RecordBatch) -> pa.RecordBatch:
+        found, n = batch.column("found").to_pylist(), batch.column("n_words").to_pylist()
+        hit = [_covered(f) for f in found]
+        items = [sorted({m["item"] for m in f}) for f in found]
+        return C.batch_of(schema, batch.column("doc_id"), n, hit, [len(x) for x in items], [hashlib.sha256(",".join(x).encode()).hexdigest() for x in items], [h > 0 and 20 * h >= w for h, w in zip(hit, n)])
 
-    return locate(C.id_text(docs), benchmark).select("doc_id", "found", "n_words").mapInArrow(run, "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
+    return locate(C.id_text(docs), benchmark, finish=digest, finished="doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean")
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows, all columns, that are not contaminated."""
     plain = [F.col(c).alias(f"c{i}") if c != "text" else F.col(c) for i, c in enumerate(docs.columns)]
-    rows = locate(docs.select(*plain), benchmark)
+    rows = docs.select(*plain)
 
-    def run(batches):
-        for batch in batches:
-            hit = [_covered(f) for f in batch.column("found").to_pylist()]
-            yield batch.filter(pa.array([not (h > 0 and 20 * h >= w) for h, w in zip(hit, batch.column("n_words").to_pylist())], pa.bool_()))
+    def clean(batch: pa.RecordBatch) -> pa.RecordBatch:
+        hit = [_covered(f) for f in batch.column("found").to_pylist()]
+        kept = batch.filter(pa.array([not (h > 0 and 20 * h >= w) for h, w in zip(hit, batch.column("n_words").to_pylist())], pa.bool_()))
+        return kept.select([n for n in kept.schema.names if n not in ("found", "n_words")])
 
-    kept = rows.mapInArrow(run, rows.schema)
+    kept = locate(rows, benchmark, finish=clean, finished=rows.schema)
     return kept.select(*(F.col("text" if c == "text" else f"c{i}").alias(c) for i, c in enumerate(docs.columns)))
 
 

@@ -39,7 +39,7 @@ WORDS = 5
 #: Two sets link when 100 * intersection >= PERCENT * union.
 PERCENT = 75
 #: Postings of about so many shingles are counted by one task.
-BUCKET_SHINGLES = 2_500_000
+BUCKET_SHINGLES = 4_000_000
 #: A shingle is frequent when at least 2**FREQUENT classes hold it.
 FREQUENT = 3
 #: Sets of a length band from this size on index pairs of frequent shingles, one

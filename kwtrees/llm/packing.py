@@ -47,6 +47,7 @@ _IDS = "pid int, source string, before long, doc_id long, n long, ids binary"
 def tokenize(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
     """Ids of each text with the end id, and the tokens of its source before it
     in its partition."""
+    C.bound_batches(docs.sparkSession)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"),
                        F.coalesce(F.col("source").cast("string"), F.lit("\0")).alias("source"))
     schema = pa.schema([("pid", pa.int32()), ("source", pa.string()), ("before", pa.int64()), ("doc_id", pa.int64()), ("n", pa.int64()), ("ids", pa.binary())])
@@ -54,7 +55,7 @@ def tokenize(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
 
     def run(batches):
         pid, sent, encode = TaskContext.get().partitionId(), {}, tokens.encoder(tokenizer, "part").encode
-        for batch in C.chunks(batches):
+        for batch in C.chunks(batches, remember=True):
             ids = [x + last for x in encode(batch.column("text").to_pylist())]
             source, before = batch.column("source").to_pylist(), []
             for s, x in zip(source, ids):

@@ -223,6 +223,7 @@ def mask(docs: DataFrame, mark: str = "[SECRET]") -> DataFrame:
     """All rows and columns, secrets in the text masked; n_chars, if there is
     such a column, follows the text."""
     names = docs.columns
+    C.bound_batches(docs.sparkSession)
 
     def run(batches):
         for batch in C.chunks(batches):

@@ -18,7 +18,7 @@ from . import common
 
 #: Pieces a worker remembers for good, the first it meets (the frequent ones are
 #: soon among them); later ones are remembered for the batch at hand.
-REMEMBER = 450_000
+REMEMBER = 350_000
 _LOADED: dict[tuple[str, str], "Encoder"] = {}
 common.FORGET.append(_LOADED.clear)
 
@@ -76,6 +76,8 @@ class Encoder:
             pattern, mark = r"\x00|'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}\x00]+|\s+(?!\S)|\s+", b"\0"
         self.merger = tiktoken.Encoding("pieces", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
         self.mark = ranks[mark]
+        del spec
+        common._give_back()
 
     def _raw(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, np.uint16).tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
