@@ -2,8 +2,9 @@
 
 A text is scanned as it is; then every layer that some code wraps (URL escapes,
 Unicode and byte escapes, base64, compressed bytes) is unwrapped, scanned in the
-same way and unwrapped again, until nothing new appears. A layer already seen is
-not taken up again, which ends cycles. Each layer knows for every character which
+same way and unwrapped again, until nothing new appears. A layer already seen at
+the same place is not taken up again, which ends cycles; the same text wrapped at
+another place is a layer of its own. Each layer knows for every character which
 characters of the text it comes from, so a find in any depth is reported where
 its wrapping stands in the text.
 
@@ -22,6 +23,7 @@ import lzma
 import re
 import zlib
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -102,6 +104,13 @@ class Layer:
     def span(self, a: int, b: int) -> tuple[int, int]:
         return (a, b) if self.start is None else (min(self.start[a:b]), max(self.end[a:b]))
 
+    def key(self) -> tuple:
+        """The text and the places it stands for, which tell layers apart."""
+        if self.start is None:
+            return (self.text,)
+        maps = hashlib.sha256(np.array([self.start, self.end], np.int64).tobytes())
+        return (self.text, maps.digest())
+
     def rewritten(self, cuts: list[tuple[int, int, str]]) -> "Layer":
         """This layer with the ranges of ``cuts`` replaced by their texts."""
         start, end = self.start or range(len(self.text)), self.end or range(1, len(self.text) + 1)
@@ -170,13 +179,14 @@ def unwrapped(layer: Layer) -> tuple[list[Layer], int]:
 def scan(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]], int, int]:
     """Base finds, all finds (start, end, kind), layers unwrapped, layers refused."""
     base = finds(text)
-    every, seen, work, layers, refused = set(base), {text}, [Layer(text)], 0, 0
+    whole = Layer(text)
+    every, seen, work, layers, refused = set(base), {whole.key()}, [whole], 0, 0
     while work:
         inner, too_large = unwrapped(work.pop())
         refused += too_large
         for layer in inner:
-            if layer.text not in seen:
-                seen.add(layer.text)
+            if (key := layer.key()) not in seen:
+                seen.add(key)
                 layers += 1
                 every.update((*layer.span(a, b), kind) for a, b, kind in finds(layer.text))
                 work.append(layer)

@@ -356,6 +356,15 @@ def test_secret_nesting_cycles_and_bombs():
     assert secrets.scan(bomb)[3] == 1
 
 
+def test_secret_every_place():
+    once = base64.b64encode(BASE.encode()).decode()
+    other = base64.b64encode(urllib.parse.quote(BASE, safe="").encode()).decode()
+    text = f"a {once} b {once} c {other} d {urllib.parse.quote(once, safe='')}%20{once} e"
+    spans = {x[:2] for x in secrets.scan(text)[1]}
+    assert {(m.start(), m.end()) for m in re.finditer(f"{re.escape(once)}|{re.escape(other)}", text)} <= spans
+    assert once not in secrets.masked(text) and other not in secrets.masked(text)
+
+
 def test_secret_base_is_leftmost():
     # a failing match uses up its text
     assert secrets.scan("token: password: abcdefghijklmnop")[0] == []
