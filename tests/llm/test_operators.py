@@ -471,6 +471,29 @@ def test_toxicity(spark, none):
     assert {r.score for r in toxicity.score(docs, lab.limit(0)).collect()} == {0.0}
 
 
+def test_toxicity_of_rare_words_in_many(spark):
+    # six million counts of ordinary words do not hide a word of a few toxic texts
+    word = F.transform(F.sequence(F.lit(1), F.lit(100_000)), lambda x: F.concat(F.lit("w"), F.hex(F.abs(F.hash("doc_id", x)))))
+    many = spark.range(110).select(F.col("id").alias("doc_id")).select("doc_id", F.array_join(word, " ").alias("text"), F.lit(0).alias("toxic"))
+    toxic = [i for i in range(1000, 1040) if toxicity.doc_fold(i) > 1][:5] + [i for i in range(1000, 1200) if toxicity.doc_fold(i) == 1][:30]
+    plain = [i for i in range(2000, 2200) if toxicity.doc_fold(i) == 1][:30]
+    some = spark.createDataFrame([(i, f"vorkel {i}x", 1) for i in toxic] + [(i, f"lemon {i}x", 0) for i in plain], "doc_id long, text string, toxic int")
+    rows = many.unionByName(some, allowMissingColumns=True)
+    got = {r.doc_id: r for r in toxicity.score(rows.select("doc_id", "text"), rows.select("doc_id", "toxic")).collect()}
+    assert all(got[i].llr > 1 for i in toxic) and all(got[i].llr < 1 for i in plain)
+
+
+def test_toxicity_blocks(spark, monkeypatch, docs, sf):
+    labels = common.table(spark, sf, "labels")
+    twice = docs.unionByName(docs.limit(20))
+    values = lambda: sorted((r.doc_id, r.n_words, round(r.llr, 6), round(r.score, 6)) for r in toxicity.score(twice, labels).collect())
+    kept = lambda: sorted(r.doc_id for r in toxicity.keep_ordinary(twice, labels).collect())
+    whole, ordinary = values(), kept()
+    monkeypatch.setattr(toxicity, "BLOCK_ROWS", 300)
+    assert toxicity.train(twice, labels)[0].blocks > 1
+    assert values() == whole and kept() == ordinary and len(whole) == twice.count()
+
+
 # ------------------------------------------------------------------------ op 10
 def test_url_rules(spark):
     def expect(url):
