@@ -8,9 +8,13 @@ another place is a layer of its own. Each layer knows for every character which
 characters of the text it comes from, so a find in any depth is reported where
 its wrapping stands in the text.
 
+Decoded bytes are read as UTF-8 or else Latin-1, as wide text (two or four bytes a
+character) where such text stands in them, and through every compressed stream
+that begins anywhere in them, members that follow one another being one content.
+
 Defined cases: null text is empty and has no finds; repeated rows are scanned
-like any row; a layer that inflates beyond ``MAX_LAYER`` bytes is not scanned
-(``oversized`` counts these), since such data are made to exhaust a reader.
+like any row; content that inflates beyond ``MAX_LAYER`` bytes is scanned in
+pieces that overlap by half (``oversized`` counts such contents).
 """
 
 from __future__ import annotations
@@ -37,12 +41,23 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]{14,}")
 HEX = re.compile(r"[0-9a-f]{16,}")
 ASSIGN_CHARS = 12
 
+#: Bytes of inflated content that are scanned at once.
 MAX_LAYER = 16 << 20
+#: Bytes fed to a decompressor at once; what it gave before an error is kept.
+_STEP = 4096
 #: Shortest base64 run that is tried.
 MIN_BASE64 = 16
 _KEYS = ("passw", "secret", "token", "api_key", "apikey")
 _URL = re.compile(r"(?:%[0-9A-Fa-f]{2})+")
 _ESCAPE = re.compile(r"(?:\\u[0-9A-Fa-f]{4})+|\\U[0-9A-Fa-f]{8}|(?:\\x[0-9A-Fa-f]{2})+|&#(?:[0-9]{1,7}|[xX][0-9A-Fa-f]{1,6});")
+#: Escapes of single bytes that stand beside the others in byte strings.
+_SHORT = {"a": "\a", "b": "\b", "f": "\f", "n": "\n", "r": "\r", "t": "\t", "v": "\v", "0": "\0", "\\": "\\", "'": "'", '"': '"', "/": "/"}
+_BYTE_ESCAPE = re.compile(_ESCAPE.pattern + r"""|\\[abfnrtv0\\'"/]""")
+_BYTE_URL = re.compile(_URL.pattern + r"|\+")
+_MAGIC = re.compile(rb"\x1f\x8b\x08|\x78[\x01\x5e\x9c\xda]|BZh[1-9]1AY&SY|\xfd7zXZ\x00|\x28\xb5\x2f\xfd")
+#: Wide text, by where a character has its byte and how many bytes it has. Shorter
+#: runs hold no find and nothing that wraps one.
+_WIDE = [(re.compile(p % (n - 1)), at, n) for n in (2, 4) for p, at in ((rb"(?:[\t-\r -~]\x00{%d}){12,}", 0), (rb"(?:\x00{%d}[\t-\r -~]){12,}", n - 1))]
 _BASE64 = re.compile(r"[A-Za-z0-9+/_-]{%d,}={0,2}" % MIN_BASE64)
 
 
@@ -57,71 +72,146 @@ def finds(text: str) -> list[tuple[int, int, int]]:
     return out + [(m.start(), m.end(), 2) for m in HEX.finditer(text)]
 
 
-def _inflate(raw: bytes) -> bytes | None:
-    """Decompressed bytes if a known format begins here; None if none does.
-    Raises OverflowError beyond MAX_LAYER."""
-    if raw[:2] == b"\x1f\x8b" or raw[:1] == b"\x78" and len(raw) > 2 and (raw[0] * 256 + raw[1]) % 31 == 0:
+def _member(raw: bytes, at: int):
+    """What the compressed member that begins at a place gives, bit by bit;
+    returns where it ends, and whether it is whole."""
+    if raw[at] in (0x1F, 0x78):
         tool = zlib.decompressobj(47)
-        run = lambda: tool.decompress(raw, MAX_LAYER + 1)
-    elif raw[:3] == b"BZh":
-        run = lambda: bz2.BZ2Decompressor().decompress(raw, MAX_LAYER + 1)
-    elif raw[:6] == b"\xfd7zXZ\x00":
-        run = lambda: lzma.LZMADecompressor().decompress(raw, MAX_LAYER + 1)
-    elif raw[:4] == b"\x28\xb5\x2f\xfd":
+    elif raw[at] == 0x42:
+        tool = bz2.BZ2Decompressor()
+    elif raw[at] == 0xFD:
+        tool = lzma.LZMADecompressor()
+    else:
         import zstandard
 
-        run = lambda: zstandard.ZstdDecompressor().decompressobj().decompress(raw)
-    else:
-        return None
+        tool = zstandard.ZstdDecompressor().decompressobj()
+    for here in range(at, len(raw), _STEP):
+        data = raw[here : here + _STEP]
+        rest = data
+        try:
+            while True:
+                out = tool.decompress(rest, MAX_LAYER) if raw[at] != 0x28 else tool.decompress(rest)
+                if out:
+                    yield out
+                if tool.eof:
+                    return here + len(data) - len(tool.unused_data), True
+                rest = tool.unconsumed_tail if raw[at] in (0x1F, 0x78) else b""
+                if not rest and (raw[at] == 0x28 or not out if raw[at] in (0x1F, 0x78, 0x28) else tool.needs_input):
+                    break
+        except Exception:  # broken, or the bytes only looked like a compressed stream
+            return here, False
+    return len(raw), False
+
+
+def _extent(raw: bytes, at: int) -> tuple[int, bool, bool]:
+    """End of the members from a place on, whether they are whole, whether they give anything."""
+    gives = False
+    while True:
+        member = _member(raw, at)
+        try:
+            while True:
+                gives |= bool(next(member))
+        except StopIteration as end:
+            at, whole = end.value
+        if not whole or not _MAGIC.match(raw, at):
+            return at, whole, gives
+
+
+def _members(raw: bytes, at: int, end: int):
+    while at < end:
+        at, whole = yield from _member(raw, at)
+        if not whole:
+            return
+
+
+def _opened(raw: bytes):
+    """(content, begin, end, first piece of a large one) of all compressed streams."""
+    at = 0
+    while m := _MAGIC.search(raw, at):
+        at = m.start()
+        end, whole, gives = _extent(raw, at)
+        if gives:
+            buffer, cut = bytearray(), False
+            for out in _members(raw, at, end):
+                buffer += out
+                while len(buffer) > MAX_LAYER:
+                    yield bytes(buffer[:MAX_LAYER]), at, end, not cut
+                    del buffer[: MAX_LAYER // 2]
+                    cut = True
+            yield bytes(buffer), at, end, False
+        at = end if whole else at + 1
+
+
+def _wide(raw: bytes):
+    for pattern, first, n in _WIDE if b"\0" in raw else ():
+        for m in pattern.finditer(raw):
+            yield m.group()[first::n].decode("ascii"), m.start(), m.end()
+
+
+def _plain(raw: bytes) -> str:
     try:
-        out = run()
-    except Exception:  # the bytes only looked like a compressed stream
-        return None
-    if len(out) > MAX_LAYER:
-        raise OverflowError
-    return out
+        return raw.decode("utf-8")
+    except UnicodeDecodeError:
+        return raw.decode("latin-1")
 
 
-def _as_text(raw: bytes) -> str | None:
-    """The bytes as text, if they are mostly printable UTF-8."""
-    try:
-        text = raw.decode("utf-8")
-    except UnicodeDecodeError:
-        return None
-    shown = sum(c.isprintable() or c in "\t\r\n" for c in text)
-    return text if text and shown >= 0.9 * len(text) else None
+def _inner(raw: bytes):
+    """(text, begin, end, large) of the wide texts in the bytes and, in any depth,
+    of what is compressed in them."""
+    yield from ((*x, False) for x in _wide(raw))
+    met, open_ = set(), [(_opened(raw), None)]  # some compressed files unpack to themselves
+    while open_:
+        streams, of = open_[-1]
+        if (got := next(streams, None)) is None:
+            open_.pop()
+            continue
+        content, *place, large = got
+        place = of or place
+        mark = (hashlib.sha256(content).digest(), *place)
+        if mark not in met:
+            met.add(mark)
+            yield _plain(content), *place, large
+            yield from ((t, *place, False) for t, _, _ in _wide(content))
+            open_.append((_opened(content), place))
+        elif large:
+            yield "", *place, large
 
 
 class Layer:
-    """A text and, per character, the range of the original it stands for
-    (None: the character itself)."""
+    """A text and, per character, the range of the original it stands for (None:
+    the character itself; a number: the same range for all)."""
 
     __slots__ = ("text", "start", "end")
 
-    def __init__(self, text: str, start: list[int] | None = None, end: list[int] | None = None):
+    def __init__(self, text: str, start: list[int] | int | None = None, end: list[int] | int | None = None):
         self.text, self.start, self.end = text, start, end
 
     def span(self, a: int, b: int) -> tuple[int, int]:
+        if isinstance(self.start, int):
+            return self.start, self.end
         return (a, b) if self.start is None else (min(self.start[a:b]), max(self.end[a:b]))
 
     def key(self) -> tuple:
         """The text and the places it stands for, which tell layers apart."""
-        if self.start is None:
-            return (self.text,)
-        maps = hashlib.sha256(np.array([self.start, self.end], np.int64).tobytes())
-        return (self.text, maps.digest())
+        text = self.text if len(self.text) < _STEP else hashlib.sha256(self.text.encode("utf-8", "surrogatepass")).digest()
+        if self.start is None or isinstance(self.start, int):
+            return (text, self.start, self.end)
+        return (text, hashlib.sha256(np.array([self.start, self.end], np.int64).tobytes()).digest())
 
     def rewritten(self, cuts: list[tuple[int, int, str]]) -> "Layer":
         """This layer with the ranges of ``cuts`` replaced by their texts."""
-        start, end = self.start or range(len(self.text)), self.end or range(1, len(self.text) + 1)
         text, s, e, at = [], [], [], 0
+        one = isinstance(self.start, int)
+        start, end = ((), ()) if one else (self.start or range(len(self.text)), self.end or range(1, len(self.text) + 1))
         for a, b, new in cuts:
             text += [self.text[at:a], new]
-            x, y = self.span(a, b)
-            s += [*start[at:a], *[x] * len(new)]
-            e += [*end[at:a], *[y] * len(new)]
+            if not one:
+                x, y = self.span(a, b)
+                s += [*start[at:a], *[x] * len(new)]
+                e += [*end[at:a], *[y] * len(new)]
             at = b
-        return Layer("".join([*text, self.text[at:]]), [*s, *start[at:]], [*e, *end[at:]])
+        text = "".join([*text, self.text[at:]])
+        return Layer(text, self.start, self.end) if one else Layer(text, [*s, *start[at:]], [*e, *end[at:]])
 
 
 def _url(run: str) -> str | None:
@@ -146,52 +236,67 @@ def _escape(run: str) -> str | None:
         return None
 
 
-def unwrapped(layer: Layer) -> tuple[list[Layer], int]:
-    """The layers that one step of decoding finds in a layer, and how many were
-    refused for their size."""
-    text, out, refused = layer.text, [], 0
-    for there, pattern, decode in (("%" in text, _URL, _url), ("\\" in text or "&#" in text, _ESCAPE, _escape)):
-        if there:
-            cuts = [(m.start(), m.end(), new) for m in pattern.finditer(text) if (new := decode(m.group())) is not None]
-            if cuts:
-                out.append(layer.rewritten(cuts))
+def _bytes_of(run: str) -> str | None:
+    """The bytes of an escape, each as the character of its number."""
+    if run[:1] == "%" or run[:2] == "\\x":
+        return bytes.fromhex(run.replace("%", "").replace("\\x", "")).decode("latin-1")
+    if run == "+":
+        return " "
+    return _SHORT[run[1:]] if run[1:] in _SHORT else _escape(run)
+
+
+def unwrapped(layer: Layer):
+    """The layers that one step of decoding finds in a layer, each with whether it
+    is the first piece of large content."""
+    text = layer.text
+    for there, pattern, decode, exact in (("%" in text, _URL, _url, (_URL, _BYTE_URL)), ("\\" in text or "&#" in text, _ESCAPE, _escape, (_ESCAPE, _BYTE_ESCAPE))):
+        cuts = [(m.start(), m.end(), new) for m in pattern.finditer(text) if (new := decode(m.group())) is not None] if there else []
+        if not cuts:
+            continue
+        yield layer.rewritten(cuts), False
+        tried = set()
+        for each in exact:  # the same as bytes, which need not be text
+            units = [(a, b, new) for a, b, run in ((m.start(), m.end(), m.group()) for m in each.finditer(text)) if (new := _bytes_of(run)) is not None]
+            shown = layer.rewritten(units)
+            raw = shown.text.encode("latin-1", "replace")
+            if raw in tried or not (_MAGIC.search(raw) or b"\0" in raw):
+                continue
+            tried.add(raw)
+            for inner, a, b, large in _inner(raw):
+                yield Layer(inner, *shown.span(a, b)), large
     for m in _BASE64.finditer(text):
         run = m.group().rstrip("=")
         if run.isalpha() and (run.islower() or run.isupper() or run.istitle()):
             continue  # an ordinary word
         try:
             raw = base64.b64decode(run.replace("-", "+").replace("_", "/") + "=" * (-len(run) % 4))
-            met = set()  # some compressed files unpack to themselves
-            while raw not in met and (more := _inflate(raw)) is not None:
-                met.add(raw)
-                raw = more
-        except OverflowError:
-            refused += 1
-            continue
         except (binascii.Error, ValueError):
             continue
-        if (inner := _as_text(raw)) is not None:
-            a, b = layer.span(m.start(), m.end())
-            out.append(Layer(inner, [a] * len(inner), [b] * len(inner)))
-    return out, refused
+        place = layer.span(m.start(), m.end())
+        yield Layer(_plain(raw), *place), False
+        for inner, _, _, large in _inner(raw):
+            yield Layer(inner, *place), large
 
 
 def scan(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]], int, int]:
-    """Base finds, all finds (start, end, kind), layers unwrapped, layers refused."""
+    """Base finds, all finds (start, end, kind), layers unwrapped, contents that
+    were scanned in pieces."""
     base = finds(text)
     whole = Layer(text)
-    every, seen, work, layers, refused = set(base), {whole.key()}, [whole], 0, 0
+    every, seen, work, layers, oversized = set(base), {whole.key()}, [unwrapped(whole)], 0, 0
     while work:
-        inner, too_large = unwrapped(work.pop())
-        refused += too_large
-        for layer in inner:
-            if (key := layer.key()) not in seen:
-                seen.add(key)
-                layers += 1
-                every.update((*layer.span(a, b), kind) for a, b, kind in finds(layer.text))
-                work.append(layer)
+        if (got := next(work[-1], None)) is None:
+            work.pop()
+            continue
+        layer, large = got
+        oversized += large
+        if layer.text and (key := layer.key()) not in seen:
+            seen.add(key)
+            layers += 1
+            every.update((*layer.span(a, b), kind) for a, b, kind in finds(layer.text))
+            work.append(unwrapped(layer))
     order = lambda x: (x[0], x[2], x[1])
-    return sorted(base, key=order), sorted(every, key=order), layers, refused
+    return sorted(base, key=order), sorted(every, key=order), layers, oversized
 
 
 def _joined(spans) -> str:
@@ -204,7 +309,7 @@ _SPAN = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32()), ("kind",
 
 def secrets(docs: DataFrame) -> DataFrame:
     """Per row: doc_id, base finds, all finds with their places in the text (code
-    points, end exclusive), unwrapped layers and refused ones."""
+    points, end exclusive), unwrapped layers and contents scanned in pieces."""
     schema = pa.schema([("doc_id", pa.int64()), ("base", _SPAN), ("spans", _SPAN), ("layers", pa.int32()), ("oversized", pa.int32())])
     row = lambda spans: [{"start": a, "end": b, "kind": k} for a, b, k in spans]
 

@@ -1,9 +1,11 @@
 """Each training-data operator against a brute-force version, and its edge cases."""
 
 import base64
+import bz2
 import collections
 import gzip
 import hashlib
+import lzma
 import random
 import re
 import urllib.parse
@@ -365,6 +367,44 @@ def test_secret_every_place():
     assert once not in secrets.masked(text) and other not in secrets.masked(text)
 
 
+def _escaped(raw):
+    return "".join(f"\\x{x:02x}" for x in raw)
+
+
+_NOISE = random.Random(1).randbytes(300)
+
+
+@pytest.mark.parametrize("wrapped", [
+    urllib.parse.quote(gzip.compress(BASE.encode()), safe=""),
+    urllib.parse.quote_plus(zlib.compress((BASE + " and more words").encode())),
+    _escaped(gzip.compress(BASE.encode())),
+    repr(zlib.compress(BASE.encode()))[2:-1],
+    "".join(f"&#{x};" for x in gzip.compress(BASE.encode())),
+    base64.b64encode(gzip.compress(b"first") + gzip.compress(BASE.encode())).decode(),
+    base64.b64encode(bz2.compress(b"first password=abc") + bz2.compress(b"def123456xyz")).decode(),
+    base64.b64encode(lzma.compress(b"first") + lzma.compress(BASE.encode())).decode(),
+    base64.b64encode(BASE.encode("utf-16-le")).decode(),
+    base64.b64encode(b"?" + BASE.encode("utf-16-be")).decode(),
+    base64.b64encode(BASE.encode("utf-32-le")).decode(),
+    base64.b64encode(_NOISE + b" " + BASE.encode() + b" " + _NOISE).decode(),
+    base64.b64encode(_NOISE + gzip.compress(BASE.encode())).decode(),
+    "".join(f"%{x:02X}" for x in BASE.encode("utf-16-le")),
+])
+def test_secret_bytes(wrapped):
+    text = f"some words {wrapped} other words"
+    spans = [(a, b) for a, b, k in secrets.scan(text)[1] if k == 0]
+    assert any(11 <= a < b <= 11 + len(wrapped) and b - a > 0.5 * len(wrapped) for a, b in spans)
+    masked = secrets.masked(text)
+    assert masked.startswith("some words ") and masked.endswith(" other words") and "[SECRET]" in masked
+
+
+def test_secret_large_layers():
+    for at in (100, secrets.MAX_LAYER - 10, 2 * secrets.MAX_LAYER + 5):
+        content = b"a " * (at // 2) + BASE.encode() + b" b" * (secrets.MAX_LAYER // 2)
+        _, every, _, large = secrets.scan("x " + base64.b64encode(gzip.compress(content, 1)).decode())
+        assert large == 1 and [k for *_, k in every] == [0]
+
+
 def test_secret_base_is_leftmost():
     # a failing match uses up its text
     assert secrets.scan("token: password: abcdefghijklmnop")[0] == []
