@@ -31,6 +31,10 @@ IP = r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])\.){3}(?:25[0-5]|2[0-4
 CARD = r"(?<![0-9])[3-6][0-9]{3}(?:[ -]?[0-9]{4}){3}(?![0-9])"
 SSN = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
 PHONE = r"(?<![0-9A-Za-z])(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\)|[0-9]{3})[ .-]?[0-9]{3}[ .-][0-9]{4}(?![0-9])"
+# Numbers of other countries' layouts: with a country code, and with the 0 of a long-distance call (not dates).
+_EIGHT = r"(?=(?:[^0-9\n]{0,3}[0-9]){8,15}(?![0-9]))"
+PHONE_ABROAD = r"(?<![0-9A-Za-z+])" + _EIGHT + r"(?:\+[1-9][0-9]{0,2}|00[1-9][0-9]{0,2}(?=[ ./-]))(?:[ ./-]{0,2}(?:\([0-9]{1,5}\)|[0-9]{1,12})){1,6}(?![0-9])"
+PHONE_HOME = r"(?<![0-9A-Za-z.,+/-])(?![0-9]{1,2}[ ./-][0-9]{1,2}[ ./-](?:19|20)[0-9]{2}(?![0-9]))" + _EIGHT + r"(?:0[1-9](?:\.[0-9]{2}){4}|(?:\(0[1-9][0-9]{0,4}\) ?|0[1-9][0-9]{0,4} ?[ /-] ?)[0-9]{2,8}(?:[ -][0-9]{2,6}){0,4})(?![0-9])"
 MALE_TITLES = ("Mr", "Herr", "Monsieur", "M", "Señor", "Sr", "Господин", "Κύριος")
 FEMALE_TITLES = ("Mrs", "Ms", "Miss", "Frau", "Madame", "Mme", "Señora", "Sra", "Госпожа", "Κυρία")
 GIVEN = {
@@ -46,8 +50,15 @@ SYLLABLES = {
     "cyrillic": ("ба", "вел", "гор", "дан", "жил", "кор", "лев", "мар", "нов", "пет", "рад", "сел", "тар", "фил", "хол", "шин"),
     "greek": ("βα", "γαρ", "δελ", "ζορ", "θαν", "καλ", "λαμ", "μαρ", "νικ", "παπ", "ραλ", "σαρ", "ταμ", "φιλ", "χαρ", "ψαρ"),
 }
-_NAME = r"(?<![\p{L}\p{N}])(?:" + "|".join((*MALE_TITLES, *FEMALE_TITLES)) + r")\.? \p{Lu}\p{L}+(?: \p{Lu}\p{L}+)?"
-PATTERN = "|".join((EMAIL, IP, CARD, SSN, PHONE, _NAME))
+#: Lower-case words and academic degrees that may stand before a part of a name.
+PARTICLES = ("von", "vom", "van", "der", "den", "dem", "de", "del", "della", "di", "da", "do", "dos", "das", "du", "la", "las", "le", "los", "el", "al", "bin", "ibn", "bint", "ben", "ter", "ten", "zu", "zum", "zur", "af", "av", "y", "e")
+DEGREES = ("Dr", "Prof", "Dipl", "Ing", "med", "phil", "jur", "rer", "nat")
+_TITLE = "(?:" + "|".join((*MALE_TITLES, *FEMALE_TITLES)) + ")"
+_LETTERS = r"[\p{L}\p{M}]*+"
+_PART = (rf"(?!{_TITLE}\.? \p{{Lu}})(?:(?:" + "|".join(PARTICLES) + r") |(?:" + "|".join(DEGREES) + r")\. ?|\p{Lu}\. ?(?=\p{Ll}{0,5} ?\p{Lu}))*"
+         rf"(?!{_TITLE}\.? \p{{Lu}})(?:[dl]['’]|(?:al|el|ben|bin)-)?\p{{Lu}}{_LETTERS}(?:['’]\p{{Lu}}{_LETTERS}|[-‐‑]\p{{L}}{_LETTERS})*+")
+_NAME = rf"(?<![\p{{L}}\p{{N}}]){_TITLE}\.? {_PART}(?: {_PART})*"
+PATTERN = "|".join((EMAIL, IP, CARD, SSN, PHONE, PHONE_ABROAD, PHONE_HOME, _NAME))
 
 
 def kind(hit: Column) -> Column:

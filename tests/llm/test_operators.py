@@ -473,6 +473,22 @@ def test_surrogates(spark, none):
     assert surrogates.replace(none, "k").count() == 0
 
 
+def test_surrogates_of_whole_names_and_numbers(spark):
+    given = ["Mr. Juan Carlos Rivera", "Frau Anna-Lena Berg", "Ms. O'Neil", "Herr Dr. Karl von der Heide", "Mr. J. R. Halden", "Madame d'Arcy", "Sr. Luis Ortega y Prado",
+             "+49 30 1234567", "+33 1 23 45 67 89", "+44 20 7946 0958", "030/1234567", "01 23 45 67 89", "(089) 123456-78", "0049 171 2345678", "01.23.45.67.89"]
+    rest = ["Herr Berg und Frau Stein", "Mr. Berg's house", "on 01.02.2023 and 05/06/2024, 0.12345678 of 01-02-2023"]
+    rows = spark.createDataFrame(list(enumerate(f"so {x} it is" for x in given + rest)), "doc_id long, text string")
+    got = {r.doc_id: r for r in surrogates.replace(rows, "k").collect()}
+    for i, x in enumerate(given):
+        r = got[i]
+        assert r.n_entities == 1 and r.text.startswith("so ") and r.text.endswith(" it is"), r
+        left = set(re.findall(r"[^\W\d_]{3,}", x)) & set(re.findall(r"[^\W\d_]{3,}", r.text))
+        assert left <= {"Frau", "Herr", "Madame"} and x not in r.text, r
+    both, house, dates = (got[len(given) + i] for i in range(3))
+    assert both.n_entities == 2 and " und Frau " in both.text
+    assert house.n_entities == 1 and house.text.endswith("'s house it is") and dates.n_entities == 0
+
+
 def test_surrogates_stay_distinct(spark, monkeypatch):
     few = spark.createDataFrame([("ssn", f"{i:09d}") for i in range(400)], "what string, value string")
     narrow = lambda what, value, draw, key: F.concat(F.lit("s"), F.pmod(F.xxhash64(value, draw), F.lit(3000)).cast("string"))
