@@ -3,7 +3,8 @@ corpus. Neither tokenizer used here merges across a space, so a text's ids are
 those of its space-separated pieces. A piece's ids are remembered; new pieces go
 in one call to a byte-pair merger built from the same file's vocabulary. What
 that shortcut does not cover (white space beside a space, control characters,
-letters whose lower case depends on their neighbours) is encoded by the
+letters whose lower case depends on their neighbours, texts that hold an added
+token) is encoded by the
 tokenizers library itself, and the tests hold both ways against each other."""
 
 from __future__ import annotations
@@ -53,7 +54,6 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
         self.size = self.tokenizer.get_vocab_size()
         assert self.size <= 1 << 16, "ids are kept in 16 bits"
         self.gap = spaces == "gap"
@@ -62,6 +62,7 @@ class Encoder:
         with open(path, encoding="utf-8") as file:
             spec = json.load(file)
         special = {t["content"] for t in spec["added_tokens"]}
+        self.added = sorted({c.lower() if self.gap else c for c in special})
         letters, end = _byte_letters(), spec["model"].get("end_of_word_suffix") or ""
         ranks = {}
         for token, rank in spec["model"]["vocab"].items():
@@ -115,8 +116,19 @@ class Encoder:
             odd = [p for p in pieces if not self._plain(p)]
             known.update(zip(odd, self._raw(odd)))
 
+    def _holds_added(self, text: str) -> bool:
+        """Whether an added token may stand in a text, which then is the library's."""
+        text = text.lower() if self.gap else text
+        return any(c in text for c in self.added)
+
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian unsigned 16-bit ids of each text."""
+        own = [i for i, t in enumerate(texts) if self._holds_added(t)]
+        if own:
+            ids = iter(self._raw([texts[i] for i in own]))
+            others = set(range(len(texts))).difference(own)
+            rest = iter(self.encode([texts[i] for i in sorted(others)]) if others else [])
+            return [next(rest) if i in others else next(ids) for i in range(len(texts))]
         cut = [(t.lower().replace("\n", " ") if self.gap and self._plain(t) else t).split(" ") for t in texts]
         heads: list[bytes | None] = [b""] * len(texts)
         if not self.gap:  # a text's first piece has no space before it

@@ -270,6 +270,16 @@ def test_ids_are_the_tokenizers(texts, name, spaces):
     assert e.encode(given) == e._raw(given)
 
 
+@pytest.mark.parametrize("name,spaces", [("byte_bpe_50k.json", "part"), ("word_bpe_49k.json", "gap")])
+def test_added_tokens_are_the_librarys(name, spaces):
+    from tokenizers import Tokenizer
+
+    path = tokens.tokenizer_path(name)
+    fresh = Tokenizer.from_file(path)
+    given = ["plain text", "a <|endoftext|> b", "<|endoftext|>", "", "x<|startoftext|>y <|ENDOFTEXT|> z", "more  plain Text"]
+    assert [np.frombuffer(x, np.uint16).tolist() for x in tokens.encoder(path, spaces).encode(given)] == [fresh.encode(t, add_special_tokens=False).ids for t in given]
+
+
 def check_packing(rows, ids, sequence=1024):
     cover, filled = collections.defaultdict(list), collections.defaultdict(list)
     for r in rows:
