@@ -54,7 +54,12 @@ def network_sql(catalog: Catalog, net: Network, query: KeywordQuery, key: str |
     tids = " || ".join(f"'{r}:' || CAST(n{i}.tid AS VARCHAR) || '|'" for i, (r, _) in enumerate(net.nodes))
     total = " + ".join([f"q{i}.score_u" for i in net.scored] + [f"coalesce((SELECT score_u FROM s_{r} z WHERE z.tid = n{i}.tid), 0)" for i, (r, m) in enumerate(net.nodes) if not m and r in full_scope])
     key = key or f"({total}) * {UNIT // net.size}"
-    return f"SELECT CAST({key} AS BIGINT) AS key, {net.size} AS size, '{net.canon}' AS cn, {tids} AS tids FROM {', '.join(source)}" + (f" WHERE {' AND '.join(where)}" if where else "")
+    tree = ""
+    if query.m > 2:  # what makes a tree one: its tuples and key edges
+        at = lambda i: f"'{net.nodes[i][0]}:' || CAST(n{i}.tid AS VARCHAR)"
+        parts = [f"{at(x.a)} || '<{x.edge}<' || {at(x.b)}" for x in net.links] or [at(0)]
+        tree = f", array_to_string(list_sort([{', '.join(parts)}]), ';') AS tree"
+    return f"SELECT CAST({key} AS BIGINT) AS key, {net.size} AS size, '{net.canon}' AS cn, {tids} AS tids{tree} FROM {', '.join(source)}" + (f" WHERE {' AND '.join(where)}" if where else "")
 
 
 def trees_sql(catalog: Catalog, nets: list[Network], rels, query: KeywordQuery, body: str, **options) -> str:
@@ -69,6 +74,6 @@ RANKED = "SELECT CAST(row_number() OVER (ORDER BY key DESC, size, cn, tids) AS I
 def topk_sql(catalog: Catalog, nets: list[Network], rels, query: KeywordQuery, skip: int = 0, **options) -> str:
     source = "SELECT * FROM trees"
     if query.m > 2:
-        source = "SELECT arg_min(key, (-key, size, cn, tids)) AS key, arg_min(size, (-key, size, cn, tids)) AS size, arg_min(cn, (-key, size, cn, tids)) AS cn, arg_min(tids, (-key, size, cn, tids)) AS tids FROM trees GROUP BY list_sort(string_split(tids, '|'))"
+        source = "SELECT arg_min(key, (-key, size, cn, tids)) AS key, arg_min(size, (-key, size, cn, tids)) AS size, arg_min(cn, (-key, size, cn, tids)) AS cn, arg_min(tids, (-key, size, cn, tids)) AS tids FROM trees GROUP BY tree"
     body = f"SELECT * FROM ({RANKED.format(unit=UNIT, source=source)}) w WHERE rank > {skip} AND rank <= {skip + query.k}"
     return trees_sql(catalog, nets, rels, query, body, **options)

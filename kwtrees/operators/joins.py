@@ -41,10 +41,35 @@ class Options:
     reduce: bool = False             # semi-join reduction of free nodes at the leaves
 
 
-def feasible_masks(net: Network, sets: dict[str, TupleSet], full: int) -> list[set[int]]:
-    """Per scored node, the keyword masks that some choice of the others' masks
-    completes; all others are dropped before any join."""
-    masks = [set(sets[net.nodes[i][0]].masks) for i in net.scored]
+def _sliced_masks(net: Network, sets: dict[str, TupleSet], slices: dict[int, Slice]) -> list[dict[int, int]]:
+    """Tuples by keyword mask of each scored node's slice."""
+    out = []
+    for i in net.scored:
+        rel, mark = net.nodes[i]
+        cut = slices.get(i, Slice())
+        counts = sets[rel].mask_counts(cut.first, cut.last)
+        out.append(counts if mark == "*" else {m: n for m, n in counts.items() if m == int(mark[1:])})
+    return out
+
+
+def combinations(net: Network, sets: dict[str, TupleSet], slices: dict[int, Slice], full: int) -> tuple[int, int]:
+    """How many combinations of the scored nodes' tuples there are, and how many
+    of them hold all words; from the sets' summaries, before any join."""
+    total, state = 1, {0: 1}
+    for counts in _sliced_masks(net, sets, slices):
+        total *= sum(counts.values())
+        following: dict[int, int] = {}
+        for u, n in state.items():
+            for mask, c in counts.items():
+                following[u | mask] = following.get(u | mask, 0) + n * c
+        state = following
+    return total, state.get(full, 0)
+
+
+def feasible_masks(net: Network, sets: dict[str, TupleSet], full: int, slices: dict[int, Slice] | None = None) -> list[set[int]]:
+    """Per scored node, the keyword masks of its slice that some choice of the
+    others' masks completes; all others are dropped before any join."""
+    masks = [set(x) for x in _sliced_masks(net, sets, slices or {})]
     out = []
     for i, own in enumerate(masks):
         unions = {0}
@@ -69,7 +94,7 @@ def join_network(catalog: Catalog, net: Network, sets: dict[str, TupleSet], quer
     slices = slices or {}
     frames: dict[int, DataFrame] = {}
     sizes: dict[int, int] = {}
-    fit = dict(zip(net.scored, feasible_masks(net, sets, query.full))) if query.semantics == "and" and options.and_scope == "nonfree" else {}
+    fit = dict(zip(net.scored, feasible_masks(net, sets, query.full, slices))) if query.semantics == "and" and options.and_scope == "nonfree" else {}
     for i, (rel, mark) in enumerate(net.nodes):
         needed = list(dict.fromkeys(c for x in net.links if i in (x.a, x.b) for c in (catalog.edge(x.edge).pk_cols if x.a == i else catalog.edge(x.edge).fk_cols)))
         if mark:
@@ -162,9 +187,16 @@ def sort_key(row) -> tuple:
     return (-row["key"], row["size"], row["cn"], row["tids"])
 
 
+def with_tree(net: Network, df: DataFrame) -> DataFrame:
+    """A network's results with ``tree``, the text of their tuples and key edges."""
+    ids = F.split("tids", r"\|")
+    parts = [F.concat(ids[x.a], F.lit(f"<{x.edge}<"), ids[x.b]) for x in net.links] or [ids[0]]
+    return df.withColumn("tree", F.array_join(F.array_sort(F.array(*parts)), ";"))
+
+
 def one_tree_once(df: DataFrame) -> DataFrame:
     """Trees that several networks gave, once, with the best score (needed from
-    three words on)."""
-    ids = F.array_join(F.array_sort(F.split("tids", r"\|")), "|")
+    three words on, where a tuple inside a tree may count as scored or as free).
+    Trees are one only if they have the same tuples and the same key edges."""
     best = F.min(F.struct((-F.col("key")).alias("nk"), "size", "cn", "tids"))
-    return df.groupBy(ids.alias("tree")).agg(best.alias("b")).select((-F.col("b.nk")).alias("key"), "b.size", "b.cn", "b.tids")
+    return df.groupBy("tree").agg(best.alias("b")).select((-F.col("b.nk")).alias("key"), "b.size", "b.cn", "b.tids")

@@ -6,7 +6,8 @@ from __future__ import annotations
 
 import random
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
+from functools import cached_property
 
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -16,14 +17,17 @@ from ..catalog import Catalog
 from ..functions.combine import Combine, SumOverSize, check_monotone, shown
 from ..plans import estimate as E
 from ..plans.bounds import EXHAUSTED, future_bound, max_possible, max_possible_and
-from ..plans.networks import Network
+from ..plans.networks import Network, generate_networks
 from ..query import KeywordQuery
-from .joins import Options, Slice, join_network, one_tree_once, ordered, results, sort_key
+from .joins import Options, Slice, combinations, join_network, one_tree_once, ordered, results, sort_key, with_tree
 from .tuple_sets import TupleSet
 
 ROW = "key bigint, size int, cn string, tids string"
 #: Adaptive choice: prefix reading when more than this many times k results are expected.
 CHOICE = 6.0
+#: And, since every step of prefix reading is a job: so many results cost no more
+#: to join at once than one further step costs to start.
+JOB_ROWS = 20_000
 
 
 @dataclass
@@ -45,8 +49,34 @@ class Context:
     def trees(self, net: Network, slices: dict[int, Slice] | None = None) -> DataFrame:
         return results(net, join_network(self.catalog, net, self.sets, self.query, slices, self.options), self.combine)
 
-    def once(self, df: DataFrame) -> DataFrame:
-        return one_tree_once(df) if self.query.m > 2 else df
+    @cached_property
+    def by_canon(self) -> dict[str, Network]:
+        return {n.canon: n for n in self.nets}
+
+    def best(self, parts: list[tuple[Network, DataFrame]], k: int) -> list:
+        """The k best rows of some networks' results, in one job. From three words
+        on each part keeps k rows of its own, so that a tree that several networks
+        give takes no other tree's place when it is counted once."""
+        union = None
+        for _, part in parts:
+            part = ordered(part, k) if self.query.m > 2 else part
+            union = part if union is None else union.unionByName(part)
+        return (union if self.query.m > 2 else ordered(union, k)).collect()
+
+    def merged(self, best: list, new: list, k: int | None) -> list:
+        """Best rows first, a tree (tuples and key edges) once."""
+        out, seen = [], set()
+        for r in sorted([*best, *new], key=sort_key):
+            tree = self.by_canon[r["cn"]].tree(r["tids"])
+            if tree not in seen:
+                seen.add(tree)
+                out.append(r)
+        return out if k is None else out[:k]
+
+    def close(self) -> None:
+        """Release the kept tuple sets."""
+        for s in self.sets.values():
+            s.close()
 
     def free_extra(self, net: Network) -> int:
         """With free tuples scored, what they may add to a bound."""
@@ -94,10 +124,12 @@ def exhaustive_topk(ctx: Context, per_network: bool = True, hint_first_rows: boo
         parts = [ordered(p, k) for p in parts]
     if not parts or k == 0:
         return SearchResult(ranked(_frame(ctx.spark, []), k), {"networks": len(ctx.nets), "evaluated": 0})
+    if ctx.query.m > 2:
+        parts = [with_tree(n, p) for n, p in zip(ctx.nets, parts)]
     union = parts[0]
     for p in parts[1:]:
         union = union.unionByName(p)
-    return SearchResult(ranked(ctx.once(union), k), {"networks": len(ctx.nets), "evaluated": len(parts), "skipped": 0})
+    return SearchResult(ranked(one_tree_once(union) if ctx.query.m > 2 else union, k), {"networks": len(ctx.nets), "evaluated": len(parts), "skipped": 0})
 
 
 # -------------------------------------------------------------------- skipping
@@ -125,26 +157,11 @@ def skip_topk(ctx: Context, order: str = "size", tie_mode: str = "deterministic"
                 trace.append(("run", net.canon, b, kth))
         if not now:
             continue
-        union = None
-        for net in now:
-            part = ctx.trees(net).where(F.col("key") >= F.lit(kth))
-            union = part if union is None else union.unionByName(part)
-        best = _merge(best, ordered(ctx.once(union), k).collect(), k)
+        best = ctx.merged(best, ctx.best([(net, ctx.trees(net).where(F.col("key") >= F.lit(kth))) for net in now], k), k)
         done += len(now)
     return SearchResult(ranked(_frame(ctx.spark, best), k), {"networks": len(ctx.nets), "evaluated": done, "skipped": skipped}, trace)
 
 
-def _merge(best: list, new: list, k: int | None) -> list:
-    """Best rows first, a tree once."""
-    out, seen = [], set()
-    for r in sorted([*best, *new], key=sort_key):
-        tree = tuple(sorted(r["tids"].split("|")))
-        if tree not in seen:
-            seen.add(tree)
-            out.append(r)
-    return out if k is None else out[:k]
-
-
 # ---------------------------------------------------------------------- prefix
 class Prefix:
     """State of one network: how many blocks of each scored set are read."""
@@ -180,9 +197,11 @@ class Prefix:
         self.turn += 1
         return (self.turn - 1) % len(self.sets)
 
-    def advance(self, policy: str, rnd: random.Random) -> tuple[DataFrame, int]:
+    def advance(self, policy: str, rnd: random.Random) -> tuple[DataFrame | None, int, int]:
         """The next delta (a new block of one set with the prefixes of the others;
-        at first the top block of each) and how many combinations it stands for."""
+        at first the top block of each), how many parameter combinations it stands
+        for and how many more were rejected, since they lack a word. There is no
+        delta where all were rejected: nothing is joined then."""
         if not any(self.read):
             self.read = [1] * len(self.sets)
             slices = {i: Slice(0, 0) for i in self.net.scored}
@@ -191,10 +210,10 @@ class Prefix:
             slices = {i: Slice(0, r - 1) for i, r in zip(self.net.scored, self.read)}
             slices[self.net.scored[at]] = Slice(self.read[at], self.read[at])
             self.read[at] += 1
-        queries = 1
-        for i, s in zip(self.net.scored, self.sets):
-            queries *= slices[i].rows(s)
-        return self.ctx.trees(self.net, slices), queries
+        asked, covering = combinations(self.net, self.ctx.sets, slices, self.ctx.query.full)
+        if self.ctx.query.semantics != "and" or self.ctx.options.and_scope != "nonfree":
+            return self.ctx.trees(self.net, slices), asked, 0
+        return (self.ctx.trees(self.net, slices) if covering else None), covering, asked - covering
 
     def depth(self) -> list[tuple[int, int]]:
         return [(sum(n for n, _ in s.blocks[:r]), s.size) for s, r in zip(self.sets, self.read)]
@@ -206,21 +225,28 @@ class SearchHandle:
     Deltas are kept (persisted) with what they hold beyond the answers already
     given, so ``next`` goes on where the last page ended."""
 
-    def __init__(self, ctx: Context, nets: list[Network] | None = None, policy: str = "promising", tie_mode: str = "deterministic", wave: int = 4, seed: int = 0, keep_deltas: bool = False, initial: str = "lazy"):
+    def __init__(self, ctx: Context, nets: list[Network] | None = None, policy: str = "promising", tie_mode: str = "deterministic", wave: int = 4, seed: int = 0, keep_deltas: bool = False, initial: str = "lazy", turns: bool = False):
         _monotone(ctx.combine)
         self.ctx, self.policy, self.tie_mode, self.wave = ctx, policy, tie_mode, wave
         self.states = [Prefix(ctx, n) for n in (ctx.nets if nets is None else nets)]
         self.rnd = random.Random(seed)
         self.queue: list = []
         self.limit = 0
-        self.deltas: list[DataFrame] = []
+        self.deltas: list[tuple[Network, DataFrame]] = []
+        self.turns = turns  # round robin over the networks as well, not only over a network's sets
         self.keep = keep_deltas
         self.initial = initial  # "all": every network's top blocks first; "lazy": a network once its bound asks for it
         self.width = 1
         self.given = 0
         self.turn = 0
         self.trace: list = []
-        self.counters = {"networks": len(self.states), "parameterized_queries": 0, "jobs": 0, "cursors": sum(len(s.sets) for s in self.states)}
+        self.counters = {"networks": len(self.states), "parameterized_queries": 0, "rejected": 0, "jobs": 0, "cursors": sum(len(s.sets) for s in self.states)}
+
+    def close(self) -> None:
+        """Release the kept deltas; the tuple sets belong to the context."""
+        for _, df in self.deltas:
+            df.unpersist()
+        self.deltas = []
 
     def bound(self) -> int:
         return max((s.bound() for s in self.states), default=EXHAUSTED)
@@ -236,11 +262,11 @@ class SearchHandle:
         live = [s for s in self.states if s.bound() > EXHAUSTED]
         if not live:
             return []
-        if self.policy == "round_robin" and len(live) > 1 and all(any(s.read) for s in live):
+        if self.turns and len(live) > 1 and all(any(s.read) for s in live):
             self.turn += 1
             return [live[self.turn % len(live)]]
         fresh = [s for s in live if not any(s.read)]
-        if fresh and (self.initial == "all" or self.policy == "round_robin"):  # one job for all
+        if fresh and (self.initial == "all" or self.turns):  # one job for all
             return fresh
         live.sort(key=lambda s: (-s.bound(), s.net.canon))
         kth = self.queue[want - 1]["key"] if len(self.queue) >= want else EXHAUSTED
@@ -252,19 +278,22 @@ class SearchHandle:
         if not picked:
             return False
         kth = self.queue[want - 1]["key"] if len(self.queue) >= want else None
-        union = None
+        parts = []
         for s in picked:
-            delta, queries = s.advance(self.policy, self.rnd)
+            delta, queries, rejected = s.advance(self.policy, self.rnd)
             self.counters["parameterized_queries"] += queries
-            union = delta if union is None else union.unionByName(delta)
-        if self.keep:
-            union = union.persist(StorageLevel.MEMORY_AND_DISK)
-            self.deltas.append(union)
-        elif kth is not None:
-            union = union.where(F.col("key") >= F.lit(kth))
-        new = ordered(self.ctx.once(union), want).collect()
-        self.counters["jobs"] += 1
-        self.queue = _merge(self.queue, new, None if self.keep else max(want, self.limit))
+            self.counters["rejected"] += rejected
+            if delta is None:
+                continue
+            if self.keep:
+                delta = delta.persist(StorageLevel.MEMORY_AND_DISK)
+                self.deltas.append((s.net, delta))
+            elif kth is not None:
+                delta = delta.where(F.col("key") >= F.lit(kth))
+            parts.append((s.net, delta))
+        if parts:
+            self.counters["jobs"] += 1
+            self.queue = self.ctx.merged(self.queue, self.ctx.best(parts, want), None if self.keep else max(want, self.limit))
         self.trace.append((tuple(s.net.canon for s in picked), tuple(s.bound() for s in self.states), self.bound(), min(self.ready(), want)))
         return True
 
@@ -272,10 +301,7 @@ class SearchHandle:
         """The next k answers: rank, score, size, cn, tids."""
         want = self.given + k
         if self.given and want > self.limit and self.keep and self.deltas:
-            union = self.deltas[0]
-            for d in self.deltas[1:]:
-                union = union.unionByName(d)
-            self.queue = _merge([], ordered(self.ctx.once(union), want).collect(), None)
+            self.queue = self.ctx.merged([], self.ctx.best(self.deltas, want), None)
         self.limit = max(self.limit, want)
         while self.ready() < want and self.step(want):
             pass
@@ -297,12 +323,12 @@ def prefix_topk_single(ctx: Context, net: Network, policy: str = "promising", ti
 def single_each_topk(ctx: Context, policy: str = "promising", tie_mode: str = "deterministic") -> SearchResult:
     """Baseline: each network to its own k best, then merged."""
     best: list = []
-    total: dict = {"networks": len(ctx.nets), "parameterized_queries": 0, "jobs": 0, "tuples_read": 0, "tuples": 0, "cursors": 0}
+    total: dict = {"networks": len(ctx.nets), "parameterized_queries": 0, "rejected": 0, "jobs": 0, "tuples_read": 0, "tuples": 0, "cursors": 0}
     trace = []
     for net in ctx.nets:
         h = SearchHandle(ctx, [net], policy, tie_mode)
         h.next(ctx.query.k)
-        best = _merge(best, h.queue[: ctx.query.k], ctx.query.k)
+        best = ctx.merged(best, h.queue[: ctx.query.k], ctx.query.k)
         for c in total:
             total[c] += h.counters.get(c, 0) if c != "networks" else 0
         trace += h.trace
@@ -317,10 +343,11 @@ def prefix_topk_global(ctx: Context, policy: str = "promising", tie_mode: str =
 
 
 # -------------------------------------------------------------------- adaptive
-def adaptive_topk(ctx: Context, c: float = CHOICE, estimator: str = "mask", **options) -> SearchResult:
-    """Prefix reading when many results are expected, skipping when few are."""
+def adaptive_topk(ctx: Context, c: float = CHOICE, estimator: str = "mask", job_rows: int = JOB_ROWS, **options) -> SearchResult:
+    """Prefix reading when many results are expected, skipping when few are: more
+    than ``c`` times k, and more than one job joins while the next one starts."""
     expected = E.total(ctx.catalog, ctx.nets, ctx.sets, ctx.query, estimator)
-    many = expected > c * ctx.query.k
+    many = expected > max(c * ctx.query.k, job_rows)
     out = prefix_topk_global(ctx, **options) if many else skip_topk(ctx, **options)
     out.counters |= {"expected": expected, "choice": "prefix" if many else "skip"}
     return out
@@ -337,7 +364,7 @@ def adaptive_per_network_topk(ctx: Context, c: float = CHOICE) -> SearchResult:
             new, choices[net.canon] = h.queue[: ctx.query.k], "prefix"
         else:
             new, choices[net.canon] = ordered(ctx.trees(net), ctx.query.k).collect(), "full"
-        best = _merge(best, new, ctx.query.k)
+        best = ctx.merged(best, new, ctx.query.k)
     return SearchResult(ranked(_frame(ctx.spark, best), ctx.query.k), {"choices": choices, "networks": len(ctx.nets)})
 
 
@@ -353,7 +380,14 @@ STRATEGIES = {
 
 
 def timed(strategy, ctx: Context, **options) -> tuple[SearchResult, float]:
+    """Seconds of making the networks and running them; the tuple sets, common to
+    all strategies, are there already. ``counters["plan_seconds"]`` is the share
+    of the networks."""
     began = time.perf_counter()
-    out = strategy(ctx, **options)
+    nets = generate_networks(ctx.catalog, ctx.sets, ctx.query.m, ctx.query.most) if ctx.sets else []
+    planned = time.perf_counter() - began
+    out = strategy(replace(ctx, nets=nets), **options)
     out.rows.collect()
-    return out, time.perf_counter() - began
+    seconds = time.perf_counter() - began
+    out.counters["plan_seconds"] = planned
+    return out, seconds

@@ -28,7 +28,9 @@ class TupleSet:
     rel: str
     frame: DataFrame
     blocks: list[tuple[int, int]] = field(default_factory=list)  # (tuples, top score) by block
+    held: list[DataFrame] = field(default_factory=list)  # persisted frames behind ``frame``
     masks: dict[int, tuple[int, int]] = field(default_factory=dict)  # mask: (tuples, top score)
+    cells: dict[tuple[int, int], int] = field(default_factory=dict)  # (block, mask): tuples
 
     @property
     def size(self) -> int:
@@ -38,6 +40,20 @@ class TupleSet:
     def top(self) -> int:
         return self.blocks[0][1] if self.blocks else 0
 
+    def mask_counts(self, first: int = 0, last: int = 1 << 30) -> dict[int, int]:
+        """Tuples by keyword mask in blocks ``first`` to ``last``."""
+        out: dict[int, int] = {}
+        for (block, mask), n in self.cells.items():
+            if first <= block <= last:
+                out[mask] = out.get(mask, 0) + n
+        return out
+
+    def close(self) -> None:
+        """Release the kept tuples."""
+        self.frame.unpersist()
+        for df in self.held:
+            df.unpersist()
+
     def word_counts(self, m: int) -> list[int]:
         return [sum(n for mask, (n, _) in self.masks.items() if mask >> b & 1) for b in range(m)]
 
@@ -99,8 +115,10 @@ def summarize(rel: str, rows: DataFrame, catalog: Catalog | None = None, first_b
         n, top = out.masks.get(r.kwmask, (0, 0))
         out.masks[r.kwmask] = (n + r.n, max(top, r.top))
     out.blocks = [tuple(tops[b]) for b in sorted(tops)]
+    to = {b: i for i, b in enumerate(sorted(tops))}
+    out.cells = {(to[r.block], r.kwmask): r.n for r in got}
     if sorted(tops) != list(range(len(tops))):  # number the blocks without gaps
-        to = {b: i for i, b in enumerate(sorted(tops))}
+        out.held.append(rows)
         out.frame = rows.replace(to, subset=["block"]) if to else rows
     return out
 

@@ -90,6 +90,12 @@ class Network:
         new = self.size
         return Network((*self.nodes, node), (*self.links, Link(new, at, edge) if holds else Link(at, new, edge)))
 
+    def tree(self, tids: str) -> frozenset[str]:
+        """What makes a tree the same one: its tuples and the keys that join them,
+        whichever of them are read as scored. ``tids``: the ids in node order."""
+        ids = tids.split("|")
+        return frozenset([f"{ids[x.a]}<{x.edge}<{ids[x.b]}" for x in self.links] or ids[:1])
+
     def leaves(self) -> list[int]:
         return [i for i in range(self.size) if sum(1 for _ in self.around(i)) <= 1]
 

@@ -56,16 +56,18 @@ def test_combines_are_monotone_and_others_rejected(spark):
         search.skip_topk(ctx)
 
 
-def _random_db(rnd, spark):
-    """A small database: a chain, a shared parent, or two keys to one parent."""
-    shape = rnd.choice(("chain", "star", "double"))
-    ids = lambda: list(range(1, rnd.randint(3, 6)))
+def _random_db(rnd, spark, shape):
+    """A small database: a chain, a shared parent, two keys to one parent, or a
+    cycle of keys."""
+    ids = lambda: list(range(1, rnd.randint(3, 5)))
     one = {r: ids() for r in "abc"}
     pick = lambda r: rnd.choice([*one[r], None])
-    if shape == "chain":
-        rows = {"a": [(i, i) for i in one["a"]], "b": [(i, i, pick("a")) for i in one["b"]], "c": [(i, pick("b")) for i in one["c"]]}
-        cols = {"a": "tid bigint, ak bigint", "b": "tid bigint, bk bigint, ba bigint", "c": "tid bigint, cb bigint"}
+    if shape in ("chain", "cycle"):
+        last = "tid bigint, cb bigint, ca bigint"
+        rows = {"a": [(i, i) for i in one["a"]], "b": [(i, i, pick("a")) for i in one["b"]], "c": [(i, pick("b"), pick("a")) for i in one["c"]]}
+        cols = {"a": "tid bigint, ak bigint", "b": "tid bigint, bk bigint, ba bigint", "c": last}
         fks = (ForeignKey("ba", "a", ("ak",), "b", ("ba",)), ForeignKey("cb", "b", ("bk",), "c", ("cb",)))
+        fks += (ForeignKey("ca", "a", ("ak",), "c", ("ca",)),) * (shape == "cycle")
     else:
         rows = {"a": [(i, i) for i in one["a"]], "b": [(i, i) for i in one["b"]], "c": [(i, pick("a"), pick("b" if shape == "star" else "a")) for i in one["c"]]}
         cols = {"a": "tid bigint, ak bigint", "b": "tid bigint, bk bigint", "c": "tid bigint, c1 bigint, c2 bigint"}
@@ -77,36 +79,89 @@ def _random_db(rnd, spark):
     return catalog.over(frames), dicts
 
 
-@pytest.mark.parametrize("seed", range(3))
-def test_strategies_agree_with_brute_force(spark, seed):
-    rnd = random.Random(seed)
-    catalog, dicts = _random_db(rnd, spark)
-    m, most, k = 2, rnd.choice((3, 4)), rnd.choice((3, 7))
-    scores = {(r, x["tid"]): (rnd.choice((1, 2, 2, 5)) * 100_000, rnd.choice((1, 2, 3))) for r in "abc" for x in dicts[r] if rnd.random() < 0.6}
+def _sets(spark, catalog, scores, per_block):
+    out = {}
+    for r in "abc":
+        own = [(t, s, mask) for (q, t), (s, mask) in scores.items() if q == r]
+        if own:
+            out[r] = summarize(r, spark.createDataFrame(own, "tid bigint, score_u bigint, kwmask bigint"), catalog, first_block=1, rows_per_block=per_block)
+    return out
+
+
+@pytest.mark.parametrize("shape,m", [("star", 2), ("double", 3), ("cycle", 2)])
+def test_strategies_agree_with_brute_force(spark, shape, m):
+    rnd = random.Random(f"{shape}{m}")
+    catalog, dicts = _random_db(rnd, spark, shape)
+    most, k = (4 if m == 2 else 3), rnd.choice((3, 7))
+    terms = ("x", "y", "z")[:m]
+    scores = {(r, x["tid"]): (rnd.choice((1, 2, 2, 5)) * 100_000, rnd.randint(1, 2**m - 1)) for r in "abc" for x in dicts[r] if rnd.random() < 0.6}
+    sets = _sets(spark, catalog, scores, 2)
+    nets = generate_networks(catalog, sets, m, most)
+    by_canon = {n.canon: n for n in nets}
     for semantics in ("or", "and"):
-        query = KeywordQuery(("x", "y"), k, semantics, most)
-        per_block = rnd.choice((1, 2, None))
-        sets = {}
-        for r in "abc":
-            own = [(t, s, mask) for (q, t), (s, mask) in scores.items() if q == r]
-            if own:
-                sets[r] = summarize(r, spark.createDataFrame(own, "tid bigint, score_u bigint, kwmask bigint"), catalog, first_block=1, rows_per_block=per_block)
-        ctx = search.Context(spark, catalog, query, sets, generate_networks(catalog, sets, m, most))
-        want = brute_force(catalog, dicts, scores, m, most, SumOverSize(), semantics)
-        full = search.exhaustive_topk(search.Context(spark, catalog, KeywordQuery(("x", "y"), 10_000, semantics, most), sets, ctx.nets)).rows.collect()
-        best = {}
-        for r in full:
-            tree = tuple(sorted((t.split(":")[0], int(t.split(":")[1])) for t in r["tids"].split("|") if t))
-            best[tree] = max(best.get(tree, 0), r["score"])
-        exact = {t: (key // UNIT) / 1_000_000 for key, _, t in want}
-        if semantics == "or":
-            assert best == exact
-        else:  # complete where every word occurs once; never a tree that is none
-            assert set(best) <= set(exact)
-        reference = got(search.exhaustive_topk(ctx).rows)
-        for name in ("skip", "single", "single_sym", "global", "global_sym", "adaptive"):
-            assert [s for s, *_ in got(search.STRATEGIES[name](ctx).rows)] == [s for s, *_ in reference], name
-        assert got(search.prefix_topk_global(ctx, "random").rows) == reference
+        want = {t: (key // UNIT) / 1_000_000 for key, _, t in brute_force(catalog, dicts, scores, m, most, SumOverSize(), semantics)}
+        trees = lambda rows: [(by_canon[r["cn"]].tree(r["tids"]), r["score"]) for r in rows.orderBy("rank").collect()]  # noqa: E731, B023
+        whole = trees(search.exhaustive_topk(search.Context(spark, catalog, KeywordQuery(terms, 10_000, semantics, most), sets, nets)).rows)
+        assert dict(whole) == want and len(whole) == len(want)
+        ctx = search.Context(spark, catalog, KeywordQuery(terms, k, semantics, most), sets, nets)
+        reference = whole[:k]
+        for name, strategy in {**search.STRATEGIES, "per_network": search.adaptive_per_network_topk}.items():
+            assert trees(strategy(ctx).rows) == reference, (name, semantics)
+        for h in (search.SearchHandle(ctx, policy="random", keep_deltas=True), search.SearchHandle(ctx, policy="round_robin", turns=True, keep_deltas=True))[: 2 * (shape == "cycle")]:
+            pages = [x for n in (2, k, 5) for x in trees(h.next(n))]
+            assert pages == whole[: k + 7], semantics
+            h.close()
+    for s in sets.values():
+        s.close()
+
+
+def test_two_trees_over_the_same_tuples(spark):
+    """One tuple in each relation of a key cycle: a path over any two of the three
+    keys is a tree of its own."""
+    catalog = Catalog("ring", {r: Relation(r, lambda d: "") for r in "abc"}, (ForeignKey("ba", "a", ("ak",), "b", ("ba",)), ForeignKey("cb", "b", ("bk",), "c", ("cb",)), ForeignKey("ca", "a", ("ak",), "c", ("ca",))))
+    catalog = catalog.over({"a": spark.createDataFrame([(1, 1)], "tid bigint, ak bigint"), "b": spark.createDataFrame([(1, 1, 1)], "tid bigint, bk bigint, ba bigint"), "c": spark.createDataFrame([(1, 1, 1)], "tid bigint, cb bigint, ca bigint")})
+    sets = _sets(spark, catalog, {(r, 1): (100_000, 1) for r in "abc"}, 1)
+    ctx = search.Context(spark, catalog, KeywordQuery(("x", "y"), 20, "or", 3), sets, generate_networks(catalog, sets, 2, 3))
+    for name, strategy in search.STRATEGIES.items():
+        assert strategy(ctx).rows.count() == 9, name  # three tuples, three pairs, three paths
+
+
+def test_future_bound_is_never_below_the_exact_one(spark):
+    """The exact future score of each set, from the joined trees themselves, is
+    never above the bound made from set summaries."""
+    from pyspark.sql import functions as F
+
+    rnd = random.Random(5)
+    catalog, dicts = _random_db(rnd, spark, "cycle")
+    scores = {(r, x["tid"]): (rnd.randint(1, 9) * 100_000, rnd.choice((1, 2, 3))) for r in "abc" for x in dicts[r]}
+    sets = _sets(spark, catalog, scores, 1)
+    ctx = search.Context(spark, catalog, KeywordQuery(("x", "y"), 5, "or", 3), sets, generate_networks(catalog, sets, 2, 3))
+    seen = 0
+    for net in ctx.nets:
+        prefix = search.Prefix(ctx, net)
+        while prefix.bound() > EXHAUSTED:
+            prefix.advance("promising", rnd)
+            heads = prefix.heads()
+            for place, (i, s) in enumerate(zip(net.scored, prefix.sets)):
+                if heads[place] is None:
+                    continue
+                unread = ctx.trees(net, {i: search.Slice(prefix.read[place])}).agg(F.max("key")).first()[0]
+                over = future_bound(net, [heads[place] if p == place else None for p in range(len(heads))], [x.top for x in prefix.sets], ctx.combine)[0]
+                if unread is not None:
+                    seen += 1
+                    assert unread <= over
+    assert seen > 3
+
+
+def test_combinations_that_lack_a_word_are_not_joined(spark):
+    catalog, _ = _random_db(random.Random(1), spark, "chain")
+    sets = _sets(spark, catalog, {("a", 1): (500_000, 1), ("a", 2): (100_000, 2), ("b", 1): (400_000, 1), ("b", 2): (100_000, 2)}, 1)
+    ctx = search.Context(spark, catalog, KeywordQuery(("x", "y"), 5, "and", 2), sets, generate_networks(catalog, sets, 2, 2))
+    net = next(n for n in ctx.nets if n.size == 2)
+    delta, asked, rejected = search.Prefix(ctx, net).advance("promising", random.Random(0))
+    assert delta is None and (asked, rejected) == (0, 1)  # both top tuples hold only the first word
+    out = search.prefix_topk_global(ctx)
+    assert out.counters["rejected"] == 2 and out.counters["parameterized_queries"] == 2
 
 
 def test_bounds_hold_and_paging(spark, sf):
