@@ -11,11 +11,13 @@ bytes (u32 each) and data bytes (u64); doc ids (i64 each); ids per document
 (u32 each); control bytes; data bytes. A document starts at a control byte of its
 own; its last one is filled up with zeros. Blocks travel in Parquet as a binary
 column, so that any store Spark writes to will do; ``shard`` and ``block`` order
-them.
+them. A store is a folder of two tables, ``blocks`` and ``ranks`` (rank, id
+and how often the id occurs), and is read back from the folder alone.
 
 Defined cases: null text is empty and has only its end id; a null doc_id comes
 before all others; repeated rows are stored as often as they occur, documents of
-one id in any order; an empty table has no block.
+one id in any order, over several shards where they are many; an empty table has no
+block.
 """
 
 from __future__ import annotations
@@ -33,10 +35,12 @@ from . import tokens
 
 MAGIC = b"KWT1"
 END_ID = 2
-#: Ids of a shard, about, and of a block.
-SHARD_IDS = 1 << 20
+#: Ids of a shard, about, and of a block. From MAX_SHARDS on shards grow instead;
+#: a shard is sorted with spilling and written block by block, so its size costs
+#: time, not memory.
+SHARD_IDS = 1 << 21
 BLOCK_IDS = 1 << 18
-MAX_SHARDS = 8192
+MAX_SHARDS = 1 << 16
 NO_ID = np.iinfo(np.int64).min
 #: Byte count of each of a control byte's four values.
 LENGTHS = np.stack([((np.arange(256) >> (2 * i)) & 3) + 1 for i in range(4)], 1).astype(np.int64)
@@ -87,31 +91,40 @@ def unblock(raw: bytes):
 
 
 def tokenize(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
-    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("ids", pa.binary())])
+    """Ids of each text; a task's last row has, instead of a text's, the ids that
+    occurred in the task (``seen``) and how often each did (``times``)."""
+    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("ids", pa.binary()), ("seen", pa.binary()), ("times", pa.binary())])
     last = np.array([end_id], np.uint16).tobytes()
 
     def run(batches):
         make = tokens.encoder(tokenizer, "gap").encode
+        total = np.zeros(1 << 16, np.int64)
         for batch in C.chunks(batches, remember=True):
             ids = [x + last for x in make(batch.column("text").to_pylist())]
-            yield C.batch_of(schema, batch.column("doc_id"), [len(x) // 2 for x in ids], ids)
+            total += np.bincount(np.frombuffer(b"".join(ids), np.uint16), minlength=1 << 16)
+            yield C.batch_of(schema, batch.column("doc_id"), [len(x) // 2 for x in ids], ids, pa.nulls(len(ids), pa.binary()), pa.nulls(len(ids), pa.binary()))
+        seen = np.flatnonzero(total)
+        if len(seen):
+            yield C.batch_of(schema, [None], [0], [None], [seen.astype("<u2").tobytes()], [total[seen].astype("<i8").tobytes()])
 
-    return C.id_text(docs).mapInArrow(run, "doc_id long, n long, ids binary")
+    return C.id_text(docs).mapInArrow(run, "doc_id long, n long, ids binary, seen binary, times binary")
 
 
 def frequencies(ids: DataFrame) -> np.ndarray:
-    """How often each of the 2**16 possible ids occurs, over all documents."""
+    """How often each of the 2**16 possible ids occurs, over all documents: the
+    sum of what the tasks counted while they made the ids."""
     schema = pa.schema([("id", pa.int32()), ("n", pa.int64())])
 
     def run(batches):
         total = np.zeros(1 << 16, np.int64)
-        for batch in C.chunks(batches, 8 << 20, "ids"):
-            total += np.bincount(np.frombuffer(b"".join(batch.column("ids").to_pylist()), np.uint16), minlength=1 << 16)
+        for batch in batches:
+            for seen, times in zip(batch.column("seen").to_pylist(), batch.column("times").to_pylist()):
+                total[np.frombuffer(seen, "<u2")] += np.frombuffer(times, "<i8")
         seen = np.flatnonzero(total)
         yield C.batch_of(schema, seen.astype(np.int32), total[seen])
 
     out = np.zeros(1 << 16, np.int64)
-    for r in ids.select("ids").mapInArrow(run, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect():
+    for r in ids.where("seen is not null").select("seen", "times").mapInArrow(run, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect():
         out[r.id] = r.n  # at most 2**16 rows
     return out
 
@@ -121,32 +134,51 @@ def ranking(counts: np.ndarray) -> np.ndarray:
     return np.lexsort((np.arange(len(counts)), -counts)).astype(np.uint32)
 
 
-def write(docs: DataFrame, tokenizer: str, end_id: int = END_ID) -> tuple[DataFrame, np.ndarray]:
-    """Write the store; returns its blocks, read back, and the id of each rank."""
+def _cuts(ids: DataFrame, shards: int) -> np.ndarray:
+    """The last doc_id of each shard but the last; an id that fills several shards
+    is there as often."""
+    if shards < 2:
+        return np.zeros(0, np.int64)
+    at = F.percentile_approx(F.coalesce("doc_id", F.lit(int(NO_ID))), [i / shards for i in range(1, shards)], 10 * shards)
+    return np.array(ids.agg(at).first()[0] or [], np.int64)  # below MAX_SHARDS
+
+
+def write(docs: DataFrame, tokenizer: str, path: str, end_id: int = END_ID) -> None:
+    """Write a store to a folder that all executors share."""
+    spark = docs.sparkSession
     ids = C.materialize(tokenize(docs, tokenizer, end_id), "store-ids")
-    by_rank = ranking(frequencies(ids))
+    counts = frequencies(ids)
+    by_rank = ranking(counts)
     rank = np.empty(1 << 16, np.uint32)
     rank[by_rank] = np.arange(1 << 16, dtype=np.uint32)
-    total = ids.agg(F.sum("n")).first()[0] or 0
+    used = by_rank[: int((counts > 0).sum())]
+    spark.createDataFrame(list(zip(range(len(used)), used.tolist(), counts[used].tolist())), "rank int, id int, n long").coalesce(1).write.parquet(f"{path}/ranks")
+    total = int(counts.sum())
     shards = int(min(MAX_SHARDS, max(1, -(-total // SHARD_IDS))))
-    cuts = ids.agg(F.percentile_approx("doc_id", [i / shards for i in range(1, shards)], 10 * shards)).first()[0] if shards > 1 else []
-    bounds = np.unique(np.array(cuts or [], np.int64))
-    sent = docs.sparkSession.sparkContext.broadcast(rank)
+    rows = ids.where("ids is not null").select("doc_id", "n", "ids")
+    bounds = _cuts(rows, shards)
+    sent = spark.sparkContext.broadcast((rank, bounds))
     schema = pa.schema([("shard", pa.int32()), ("doc_id", pa.int64()), ("n", pa.int64()), ("control", pa.binary()), ("data", pa.binary())])
 
     def pack(batches):
+        rank, bounds = sent.value
+        done = 0  # rows before, so that an id of several shards is dealt over them alike on every run
         for batch in C.chunks(batches, 4 << 20, "ids"):
             doc_id = batch.column("doc_id").fill_null(int(NO_ID))
             sizes = batch.column("n").to_numpy()
-            values = sent.value[np.frombuffer(b"".join(batch.column("ids").to_pylist()), np.uint16)]
+            values = rank[np.frombuffer(b"".join(batch.column("ids").to_pylist()), np.uint16)]
             control, data, c, d = encode(values, sizes)
             control, data = control.tobytes(), data.tobytes()
             cut = lambda raw, n: [raw[b - x : b] for b, x in zip(np.cumsum(n).tolist(), n.tolist())]
-            yield C.batch_of(schema, np.searchsorted(bounds, doc_id.to_numpy(), side="left").astype(np.int32), doc_id, sizes, cut(control, c), cut(data, d))
+            first, after = (np.searchsorted(bounds, doc_id.to_numpy(), side=s) for s in ("left", "right"))
+            shard = first + (done + np.arange(len(first))) % np.maximum(after - first, 1)
+            done += len(first)
+            yield C.batch_of(schema, shard.astype(np.int32), doc_id, sizes, cut(control, c), cut(data, d))
 
-    rows = ids.mapInArrow(pack, "shard int, doc_id long, n long, control binary, data binary")
-    rows = rows.repartition(shards, "shard").sortWithinPartitions("shard", "doc_id", "n", "data")
-    return C.materialize(rows.mapInArrow(_blocks, "shard int, block int, before long, docs long, ids long, blob binary"), "store", "none"), by_rank
+    packed = rows.mapInArrow(pack, "shard int, doc_id long, n long, control binary, data binary")
+    packed = packed.repartition(shards, "shard").sortWithinPartitions("shard", "doc_id", "n", "data")
+    blocks = packed.mapInArrow(_blocks, "shard int, block int, before long, docs long, ids long, blob binary")
+    blocks.write.option("compression", "none").parquet(f"{path}/blocks")
 
 
 def _blocks(batches):
@@ -171,14 +203,16 @@ def _blocks(batches):
         yield close()
 
 
-def read(blocks: DataFrame, by_rank: np.ndarray, with_ids: bool = False) -> DataFrame:
+def read(spark, path: str, with_ids: bool = False) -> DataFrame:
     """Documents of a store: doc_id, start (ids of all documents before), n_tokens,
     ids_crc32 and, with ``with_ids``, the ids (little-endian unsigned 32-bit)."""
+    blocks = spark.read.parquet(f"{path}/blocks")
+    by_rank = np.array([r.id for r in spark.read.parquet(f"{path}/ranks").orderBy("rank").collect()], np.uint32)  # at most 2**16
     sizes = {r.shard: r.n for r in blocks.groupBy("shard").agg(F.sum("ids").alias("n")).collect()}  # at most MAX_SHARDS
     base, at = {}, 0
     for shard in sorted(sizes):
         base[shard], at = at, at + sizes[shard]
-    sent = blocks.sparkSession.sparkContext.broadcast((base, by_rank))
+    sent = spark.sparkContext.broadcast((base, by_rank))
     schema = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa.int64()), ("ids_crc32", pa.int64())] + [("ids", pa.binary())] * with_ids)
 
     def run(batches):
@@ -196,4 +230,6 @@ def read(blocks: DataFrame, by_rank: np.ndarray, with_ids: bool = False) -> Data
 
 
 def op7_token_store(spark, sf_dir) -> DataFrame:
-    return read(*write(C.table(spark, sf_dir, "documents"), tokens.tokenizer_path("word_bpe_49k.json")))
+    path = C.table_path(spark, "store")
+    write(C.table(spark, sf_dir, "documents"), tokens.tokenizer_path("word_bpe_49k.json"), path)
+    return read(spark, path)

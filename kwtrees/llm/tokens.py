@@ -18,7 +18,7 @@ import numpy as np
 from . import common
 
 #: Pieces a worker remembers for good, the first it meets (the frequent ones are
-#: soon among them); later ones are remembered for the batch at hand.
+#: soon among them); later ones are forgotten after the batch at hand.
 REMEMBER = 350_000
 _LOADED: dict[tuple[str, str], "Encoder"] = {}
 common.FORGET.append(_LOADED.clear)
@@ -57,8 +57,7 @@ class Encoder:
         self.size = self.tokenizer.get_vocab_size()
         assert self.size <= 1 << 16, "ids are kept in 16 bits"
         self.gap = spaces == "gap"
-        self.known: dict[str, bytes | bool] = {}
-        self.passing: dict[str, bytes | bool] = {}
+        self.known: dict[str, bytes | None] = {}
         with open(path, encoding="utf-8") as file:
             spec = json.load(file)
         special = {t["content"] for t in spec["added_tokens"]}
@@ -104,13 +103,14 @@ class Encoder:
         return [raw[2 * a : 2 * b] for a, b in zip([0, *(at[:-1] + 1).tolist()], at.tolist())]
 
     def _learn(self, pieces: set[str]) -> None:
-        known = self.known if len(self.known) < REMEMBER else self.passing
+        """Ids of new pieces; None for one whose text the library must encode."""
+        known = self.known
         if self.gap:
             plain = [p for p in pieces if self._plain(p)]
             known.update(zip(plain, self._merge(plain)))
         else:
             plain = [p for p in pieces if p and self._plain(p) and not p[0].isspace() and not p[-1].isspace()]
-            known.update(dict.fromkeys(pieces, False))
+            known.update(dict.fromkeys(pieces))
             known.update(zip(plain, self._merge([" " + p for p in plain])))
         if self.gap and len(plain) < len(pieces):
             odd = [p for p in pieces if not self._plain(p)]
@@ -137,14 +137,15 @@ class Encoder:
             done = iter(self._merge([f for f, ok in zip(first, plain) if ok]))
             heads = [next(done) if ok else None for ok in plain]
         missing = set().union(*cut).difference(self.known)
-        self.passing = {}
+        passing = missing if len(self.known) >= REMEMBER else ()
         if missing:
             self._learn(missing)
-        get = self.known.get
-        if self.passing:
-            get = lambda p, a=self.known.get, b=self.passing.get: v if (v := a(p)) is not None else b(p)
-        out = []
+        get, join, out = self.known.__getitem__, b"".join, []
         for text, head, pieces in zip(texts, heads, cut):
-            got = list(map(get, pieces)) if head is not None else [False]
-            out.append((self._raw([text])[0] if text else b"") if False in got else head + b"".join(got))
+            try:
+                out.append(head + join(map(get, pieces)))
+            except TypeError:  # some piece, or the first one, is None
+                out.append(self._raw([text])[0] if text else b"")
+        for piece in passing:
+            del self.known[piece]
         return out

@@ -265,9 +265,13 @@ def test_line_limits(spark, odd, none):
 # ------------------------------------------------------------------ op 5, tokens
 @pytest.mark.parametrize("name,spaces", [("byte_bpe_50k.json", "part"), ("word_bpe_49k.json", "gap")])
 def test_ids_are_the_tokenizers(texts, name, spaces):
+    from tokenizers import Tokenizer
+
+    fresh = Tokenizer.from_file(tokens.tokenizer_path(name))
     e = tokens.Encoder(tokens.tokenizer_path(name), spaces)
     given = [t for t in texts.values() if t] + ["", " a  b", "a \nb", "\n x", "x\n\n y ", "a\tb  c", "<|endoftext|> it's we'll I'M", "é ́x İstanbul ΣΑΣ", "\0 a\0b \1", "日本語 テキスト ١٢", "a\u00a0 b\u2003c"]
-    assert e.encode(given) == e._raw(given)
+    for _ in range(2):  # new pieces, then remembered ones
+        assert e.encode(given) == [np.array(x.ids, np.uint16).tobytes() for x in fresh.encode_batch(given, add_special_tokens=False)]
 
 
 @pytest.mark.parametrize("name,spaces", [("byte_bpe_50k.json", "part"), ("word_bpe_49k.json", "gap")])
@@ -336,9 +340,12 @@ def test_packing_and_store_edges(spark, odd, none):
     assert sum(r.length for r in rows if r.start == 0 and r.doc_id == 1) == 1
     assert packing.pieces(none, path).count() == 0
     word = tokens.tokenizer_path("word_bpe_49k.json")
-    got = token_store.read(*token_store.write(odd, word)).orderBy("start").collect()
+    store = common.table_path(spark, "store")
+    token_store.write(odd, word, store)
+    got = token_store.read(spark, store).orderBy("start").collect()
     assert [r.doc_id for r in got] == [None, 1, 2, 3, 4, 5, 5, 6, 7] and got[1].n_tokens == 1
-    assert token_store.read(*token_store.write(none, word)).count() == 0
+    token_store.write(none, word, store + "-none")
+    assert token_store.read(spark, store + "-none").count() == 0
 
 
 # ------------------------------------------------------------------------- op 6
@@ -443,7 +450,7 @@ def test_store_code():
         token_store.unblock(b"XXXX" + raw[4:])
 
 
-def test_store(docs, texts):
+def test_store(spark, docs, texts):
     path = tokens.tokenizer_path("word_bpe_49k.json")
     e = tokens.encoder(path, "gap")
     order = sorted(texts)
@@ -452,9 +459,26 @@ def test_store(docs, texts):
         ids = np.append(np.frombuffer(x, np.uint16), 2).astype("<u4")
         want[i] = (at, len(ids), zlib.crc32(ids.tobytes()))
         at += len(ids)
-    blocks, by_rank = token_store.write(docs, path)
-    assert {r.doc_id: (r.start, r.n_tokens, r.ids_crc32) for r in token_store.read(blocks, by_rank).collect()} == want
-    assert sum(len(r.blob) for r in blocks.collect()) < 1.8 * at
+    store = common.table_path(spark, "store")
+    token_store.write(docs, path, store)
+    assert {r.doc_id: (r.start, r.n_tokens, r.ids_crc32) for r in token_store.read(spark, store).collect()} == want
+    assert sum(len(r.blob) for r in spark.read.parquet(f"{store}/blocks").collect()) < 1.8 * at
+    ranks = spark.read.parquet(f"{store}/ranks").orderBy("rank").collect()
+    assert sum(r.n for r in ranks) == at and all(a.n >= b.n for a, b in zip(ranks, ranks[1:]))
+
+
+def test_store_deals_one_id_over_shards(spark, monkeypatch):
+    monkeypatch.setattr(token_store, "SHARD_IDS", 500)
+    rows = [(None if i % 3 == 0 else 7 if i % 3 == 1 else i, f"row {i} holds some words") for i in range(900)]
+    path, store = tokens.tokenizer_path("word_bpe_49k.json"), common.table_path(spark, "store")
+    token_store.write(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), path, store)
+    got = sorted(token_store.read(spark, store, with_ids=True).collect(), key=lambda r: r.start)
+    assert [(r.doc_id is not None, r.doc_id or 0) for r in got] == sorted((i is not None, i or 0) for i, _ in rows)
+    assert [r.start for r in got] == np.cumsum([0] + [r.n_tokens for r in got[:-1]]).tolist()
+    raw = tokens.encoder(path, "gap").encode([t for _, t in rows])
+    assert sorted(bytes(r.ids) for r in got) == sorted(np.append(np.frombuffer(x, np.uint16), 2).astype("<u4").tobytes() for x in raw)
+    per = collections.Counter(r.shard for r in spark.read.parquet(f"{store}/blocks").select("shard", F.explode(F.sequence(F.lit(1), F.col("docs")))).collect())
+    assert max(per.values()) < 200
 
 
 # ------------------------------------------------------------------------- op 8
