@@ -5,30 +5,36 @@ whole corpus; a shingle that only one class of equal sets holds (the bulk) can
 link nothing and is never indexed, it only uses up its set's prefix. Sets whose
 prefix consists of such shingles are done. The others order what they share from
 rare to frequent. Rare shingles are indexed singly; frequent ones are dealt into
-groups by hash, and the prefix is extended until two similar sets must share two
-shingles of some group, so pairs of them are indexed. Sets that meet in an index
-entry are verified with their whole sets.
+groups by hash, and the prefix is extended until two similar sets must share k
+shingles of some group, so combinations of k are indexed: pairs of frequent ones,
+triples of very frequent ones.
 
-Entries are never expanded into pairs. They only tie sets into clusters of
-candidates, by each entry's first set; a cluster's sets are verified in blocks of
-bounded size, all sets of two blocks at once by matrix products over their
-shingles, and only a spanning forest of the links that hold leaves a block. No
-link between different texts is lost for the components.
+Every set is verified against the first set of each of its index entries. What
+that links is one component already. Only entries whose other sets are still in
+several components go on: their sets are verified against each other in blocks of
+bounded size, all of two blocks at once by matrix products, and a spanning forest
+of the links that hold leaves a block. Entries are never expanded into pairs, and
+no link between different texts is lost for the components.
 
 Shuffled postings are packed: a row carries the shingles that one chunk of
-documents has in one hash range, in six bytes each.
+documents has in one hash range, in six bytes each, and what a range answers goes
+back in one row for each partition of classes. A shingle that very many sets hold
+is not gathered anywhere: it is known to be shared from what the chunks count, and
+comes last in the order of all of them.
 
 Defined cases: null or empty text has no words, an empty set and links with
 nothing; fewer than five words are one shingle; repeated rows and copies are one
 class and linked; the component of a row without doc_id among others has the
 smallest known doc_id; an empty table gives an empty result. Sets are compared by
-64-bit hashes of their shingles, classes by 128-bit hashes of their sets.
+64-bit hashes of their shingles, classes by 128-bit hashes of their sets. Links in
+longer chains than ``components.MAX_ROUNDS`` rounds of halving settle raise an error.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -38,12 +44,17 @@ from .components import components
 WORDS = 5
 #: Two sets link when 100 * intersection >= PERCENT * union.
 PERCENT = 75
-#: Postings of about so many shingles are counted by one task.
-BUCKET_SHINGLES = 4_000_000
-#: A shingle is frequent when at least 2**FREQUENT classes hold it.
-FREQUENT = 3
-#: Sets of a length band from this size on index pairs of frequent shingles, one
-#: group for so many shingles of the set.
+#: Postings of about so many shingles are counted by one task, in so many parts.
+BUCKET_SHINGLES, PARTS = 8_000_000, 4
+MIN_BUCKETS, MAX_BUCKETS = 1 << 4, 1 << 16
+#: A shingle that, by the chunks that count it for CHUNK_SETS sets or more, so many
+#: sets hold (and one in MOST_HOT of all shingles) is not gathered to be counted.
+CHUNK_SETS, HOT_SETS, MOST_HOT = 4, 1 << 14, 1 << 20
+#: A shingle is frequent when at least 2**FREQUENT classes hold it, very frequent
+#: from 2**VERY on; it is indexed in combinations of two, or of three.
+FREQUENT, VERY, HOTTEST = 3, 10, 255
+#: Sets of a length band from this size on index combinations, one group of each
+#: kind for so many shingles of the set.
 PAIRED_FROM, PER_GROUP = 24, 12
 #: Sets of a block, and holders from which a shingle is counted by matrix product.
 BLOCK_SETS, DENSE = 1024, 16
@@ -91,17 +102,32 @@ def class_keys(s: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return out[0], out[1]
 
 
+def _first_of_each(key: np.ndarray, of: np.ndarray) -> np.ndarray:
+    """Which shingles belong to the first text of their class in a chunk."""
+    fresh = np.zeros(len(key), bool)
+    fresh[np.unique(key, return_index=True)[1]] = True
+    return fresh[of]
+
+
 def sets(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """doc_id, n_shingles and the two class keys of every row."""
-    schema = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64())])
+    """doc_id, n_shingles and the two class keys of every row; and, with ``many``
+    true, a shingle (k1) that n_shingles sets of one chunk hold."""
+    schema = pa.schema([("many", pa.bool_()), ("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("k1", pa.int64()), ("k2", pa.int64())])
 
     def run(batches):
         for batch in C.chunks(batches):
-            s, _, n = shingles(C.utf8(batch.column("text")), words)
+            s, of, n = shingles(C.utf8(batch.column("text")), words)
             a, b = class_keys(s, n)
-            yield C.batch_of(schema, batch.column("doc_id"), n, a.view(np.int64), b.view(np.int64))
+            yield C.batch_of(schema, np.zeros(len(n), bool), batch.column("doc_id"), n, a.view(np.int64), b.view(np.int64))
+            token = np.sort(s[_first_of_each(a, of)])
+            first = np.flatnonzero(np.concatenate(([True], token[1:] != token[:-1]))) if len(token) else np.zeros(0, np.int64)
+            count = np.diff(np.append(first, len(token)))
+            many = count >= CHUNK_SETS
+            if many.any():
+                k = int(many.sum())
+                yield C.batch_of(schema, np.ones(k, bool), pa.nulls(k, pa.int64()), count[many], token[first[many]].view(np.int64), pa.nulls(k, pa.int64()))
 
-    return C.id_text(docs).mapInArrow(run, "doc_id long, n_shingles long, k1 long, k2 long")
+    return C.id_text(docs).mapInArrow(run, "many boolean, doc_id long, n_shingles long, k1 long, k2 long")
 
 
 def _six(x: np.ndarray) -> np.ndarray:
@@ -114,76 +140,128 @@ def _from_six(raw: bytes) -> np.ndarray:
     return out.view("<u8").ravel()
 
 
-def postings(docs: DataFrame, buckets: int, words: int = WORDS) -> DataFrame:
-    """Packed postings: bucket, keys (class of each run), sizes of the sets, runs
-    (shingles of each run) and the shingles' low 48 bits."""
-    schema = pa.schema([("bucket", pa.int32()), ("keys", pa.binary()), ("sizes", pa.binary()), ("runs", pa.binary()), ("tokens", pa.binary())])
+def _breaks(*columns: np.ndarray) -> np.ndarray:
+    """Where a run of equal values begins."""
+    new = np.ones(len(columns[0]), bool)
+    if len(new):
+        new[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in columns])
+    return np.flatnonzero(new)
+
+
+_POST = pa.schema([("bucket", pa.int32()), ("keys", pa.binary()), ("runs", pa.binary()), ("tokens", pa.binary()), ("home", pa.binary())])
+
+
+def postings(docs: DataFrame, buckets: int, hot: np.ndarray, words: int = WORDS) -> DataFrame:
+    """Packed postings by hash range: keys (class of each run), runs (shingles of
+    each run), the shingles' low 48 bits; and ``home``, (class, size of its set)
+    of the classes whose key falls into the range. Hot shingles have a range of
+    their own for every chunk, below 0."""
+    sent = docs.sparkSession.sparkContext.broadcast(hot)
 
     def run(batches):
+        hot, chunk = sent.value, TaskContext.get().partitionId() << 32
         for batch in C.chunks(batches):
             s, of, n = shingles(C.utf8(batch.column("text")), words)
             key, _ = class_keys(s, n)
-            _, once = np.unique(key, return_index=True)
-            fresh = np.zeros(len(n), bool)
-            fresh[once] = True
-            keep = fresh[of]
+            keep = _first_of_each(key, of)
             s, of = s[keep], of[keep]
             if not len(s):
                 continue
-            bucket = (s >> _U(48)) % _U(buckets)
+            bucket = ((s >> _U(48)) % _U(buckets)).astype(np.int64)
+            chunk += 1
+            if len(hot):
+                bucket[hot[np.minimum(np.searchsorted(hot, s), len(hot) - 1)] == s] = -1
             order = np.argsort(bucket.astype(np.int32), kind="stable")
-            s, of, bucket = s[order], of[order], bucket[order].astype(np.int64)
-            new = np.flatnonzero(np.concatenate(([True], (bucket[1:] != bucket[:-1]) | (of[1:] != of[:-1]))))
-            long = np.diff(np.append(new, len(s)))
-            new = np.repeat(new, -(-long // 255)) + 255 * (np.arange(int((-(-long // 255)).sum())) - np.repeat(np.cumsum(-(-long // 255)) - -(-long // 255), -(-long // 255)))
-            length = np.diff(np.append(new, len(s)))
-            head = np.flatnonzero(np.concatenate(([True], np.diff(bucket[new]) != 0)))
-            raw, keys = _six(s & _LOW).tobytes(), key[of[new]].astype("<u8").tobytes()
-            size, runs = n[of[new]].astype("<u4").tobytes(), length.astype(np.uint8).tobytes()
-            stop, at = np.append(head[1:], len(new)), np.append(new, len(s))
-            rows = [(int(bucket[at[a]]), keys[8 * a : 8 * b], size[4 * a : 4 * b], runs[a:b], raw[6 * at[a] : 6 * at[b]]) for a, b in zip(head.tolist(), stop.tolist())]
-            yield C.batch_of(schema, *map(list, zip(*rows)))
-
-    return C.id_text(docs).select("text").mapInArrow(run, "bucket int, keys binary, sizes binary, runs binary, tokens binary")
-
-
-_SHARED = pa.schema([("key", pa.int64()), ("n", pa.int32()), ("bucket", pa.int32()), ("tokens", pa.binary()), ("rank", pa.binary())])
+            s, of, bucket = s[order], of[order], bucket[order]
+            new = _breaks(bucket, of)
+            long = -(-np.diff(np.append(new, len(s))) // 65535)
+            new = np.repeat(new, long) + 65535 * (np.arange(int(long.sum())) - np.repeat(np.cumsum(long) - long, long))
+            at = np.append(new, len(s))
+            first = _breaks(bucket[new])
+            # hot shingles have eight bytes each
+            raw, wide = _six(s & _LOW).tobytes(), s[: int((bucket < 0).sum())].astype("<u8").tobytes()
+            keys, runs = key[of[new]].astype("<u8").tobytes(), np.diff(at).astype("<u2").tobytes()
+            stop = np.append(first[1:], len(new))
+            rows = {}
+            for a, b in zip(first.tolist(), stop.tolist()):
+                k = int(bucket[at[a]])
+                rows[k] = [keys[8 * a : 8 * b], runs[2 * a : 2 * b], raw[6 * at[a] : 6 * at[b]] if k >= 0 else wide[8 * at[a] : 8 * at[b]], b""]
+            own = np.unique(of)
+            home = (key[own] % _U(buckets)).astype(np.int64)
+            order = np.argsort(home, kind="stable")
+            own, home = own[order], home[order]
+            pairs = np.stack([key[own], n[own].astype(_U)], 1).astype("<u8").tobytes()
+            first = _breaks(home)
+            for a, b in zip(first.tolist(), np.append(first[1:], len(own)).tolist()):
+                rows.setdefault(int(home[a]), [b"", b"", b"", b""])[3] = pairs[16 * a : 16 * b]
+            yield C.batch_of(_POST, *map(list, zip(*((k if k >= 0 else -1 - int(C.mix(np.array([chunk], _U))[0] >> _U(34)), *r) for k, r in rows.items()))))
+
+    return C.id_text(docs).select("text").mapInArrow(run, "bucket int, keys binary, runs binary, tokens binary, home binary")
+
+
+_SHARED = pa.schema([("target", pa.int32()), ("bucket", pa.int32()), ("keys", pa.binary()), ("runs", pa.binary()), ("tokens", pa.binary()), ("ranks", pa.binary()), ("home", pa.binary())])
+_SHARED_SQL = "target int, bucket int, keys binary, runs binary, tokens binary, ranks binary, home binary"
+
+
+def _packed(bucket: int, targets: int, key: np.ndarray, token: np.ndarray, rank: np.ndarray, home: np.ndarray, wide: bool = False) -> pa.Table:
+    """One row for each partition of classes that has something in a range."""
+    to = (C.mix(key) % _U(targets)).astype(np.int64)
+    order = np.lexsort((key, to))
+    key, token, rank, to = key[order], token[order], rank[order], to[order]
+    new = _breaks(key)
+    raw = token.astype("<u8").tobytes() if wide else _six(token).tobytes()
+    w, ranks = 8 if wide else 6, rank.tobytes()
+    at = np.append(new, len(key))
+    keys, runs = key[new].astype("<u8").tobytes(), np.diff(at).astype("<u4").tobytes()
+    first = _breaks(to[new])
+    rows = {int(to[at[a]]): [keys[8 * a : 8 * b], runs[4 * a : 4 * b], raw[w * at[a] : w * at[b]], ranks[at[a] : at[b]], b""] for a, b in zip(first.tolist(), np.append(first[1:], len(new)).tolist())}
+    to = (C.mix(home[:, 0]) % _U(targets)).astype(np.int64)
+    order = np.argsort(to, kind="stable")
+    home, to = home[order], to[order]
+    first = _breaks(to)
+    for a, b in zip(first.tolist(), np.append(first[1:], len(to)).tolist()):
+        rows.setdefault(int(to[a]), [b"", b"", b"", b"", b""])[4] = home[a:b].astype("<u8").tobytes()
+    if not rows:
+        return pa.Table.from_batches([], schema=_SHARED)
+    return pa.Table.from_batches([C.batch_of(_SHARED, *map(list, zip(*((t, bucket, *r) for t, r in rows.items()))))])
 
 
-def _shared(table: pa.Table) -> pa.Table:
+def _shared(targets: int):
     """Of one hash range: the shingles that at least two classes hold, by class,
     each with the logarithm of its number of classes."""
-    col = {c: table.column(c).to_pylist() for c in ("keys", "sizes", "runs", "tokens")}
-    key = np.frombuffer(b"".join(col["keys"]), "<u8")
-    size = np.frombuffer(b"".join(col["sizes"]), "<u4")
-    runs = np.frombuffer(b"".join(col["runs"]), np.uint8)
-    token = _from_six(b"".join(col["tokens"]))
-    del col
-    classes, number = np.unique(key, return_inverse=True)
-    sizes = np.zeros(len(classes), np.uint32)
-    sizes[number] = size
-    owner = np.repeat(number.astype(np.int32), runs)
-    order = np.lexsort((owner, token))
-    token, owner = token[order], owner[order]
-    new = np.ones(len(token), bool)
-    new[1:] = (token[1:] != token[:-1]) | (owner[1:] != owner[:-1])
-    token, owner = token[new], owner[new]
-    first = np.flatnonzero(np.concatenate(([True], token[1:] != token[:-1])))
-    count = np.diff(np.append(first, len(token)))
-    rank = np.repeat(np.floor(np.log2(count)).astype(np.uint8), count)
-    some = np.repeat(count > 1, count)
-    token, owner, rank = token[some], owner[some], rank[some]
-    order = np.argsort(owner, kind="stable")
-    token, owner, rank = token[order], owner[order], rank[order]
-    if not len(token):
-        return pa.Table.from_batches([], schema=_SHARED)
-    at = np.flatnonzero(np.concatenate(([True], np.diff(owner) != 0)))
-    stop = np.append(at[1:], len(owner))
-    raw, low = _six(token).tobytes(), rank.tobytes()
-    own = owner[at]
-    cut = lambda data, w: [data[w * a : w * b] for a, b in zip(at.tolist(), stop.tolist())]
-    batch = C.batch_of(_SHARED, classes[own].view(np.int64), sizes[own].astype(np.int32), np.full(len(at), table.column("bucket")[0].as_py(), np.int32), cut(raw, 6), cut(low, 1))
-    return pa.Table.from_batches([batch])
+
+    def run(table: pa.Table) -> pa.Table:
+        bucket = table.column("bucket")[0].as_py()
+        col = {c: b"".join(table.column(c).to_pylist()) for c in ("keys", "runs", "tokens", "home")}
+        home = np.frombuffer(col["home"], "<u8").reshape(-1, 2)
+        key = np.repeat(np.frombuffer(col["keys"], "<u8"), np.frombuffer(col["runs"], "<u2"))
+        if bucket < 0:  # one chunk's hot shingles: shared, as known already
+            token = np.frombuffer(col["tokens"], "<u8")
+            return _packed(bucket, targets, key, token, np.full(len(token), HOTTEST, np.uint8), home, wide=True)
+        token = _from_six(col["tokens"])
+        del col
+        found = []
+        for part in range(PARTS):
+            of = np.flatnonzero((token >> _U(40)) % _U(PARTS) == part)
+            t = token[of]
+            order = np.argsort(t)
+            t, of = t[order], of[order]
+            first = _breaks(t)
+            count = np.diff(np.append(first, len(t)))
+            some = np.repeat(count > 1, count)
+            t, k = t[some], key[of[some]]
+            order = np.lexsort((k, t))
+            t, k = t[order], k[order]
+            once = _breaks(t, k)  # a class once, however many chunks have it
+            t, k = t[once], k[once]
+            first = _breaks(t)
+            count = np.diff(np.append(first, len(t)))
+            rank, some = np.repeat(np.floor(np.log2(np.maximum(count, 1))).astype(np.uint8), count), np.repeat(count > 1, count)
+            found.append((k[some], t[some], rank[some]))
+        k, t, rank = (np.concatenate(x) for x in zip(*found))
+        return _packed(bucket, targets, k, t, rank, home)
+
+    return run
 
 
 def least_overlap(n):
@@ -194,32 +272,30 @@ def least_overlap(n):
 _LIVE = pa.schema([("key", pa.int64()), ("n", pa.int32()), ("shared", pa.binary()), ("rank", pa.binary())])
 
 
-def _gather(batches):
-    """Rows ordered by class: each class's shared shingles together, if they can
-    still link it: its lonely shingles do not fill its prefix."""
-    held: list[tuple] = []
-
-    def close():
-        key, n = held[0][0], held[0][1]
-        tokens = np.concatenate([_from_six(t) | (_U(b) << _U(48)) for _, _, b, t, _ in held])
-        rank = np.concatenate([np.frombuffer(r, np.uint8) for *_, r in held])
-        if n - len(tokens) < n - least_overlap(n) + 1:
-            order = np.lexsort((tokens, rank))
-            return key, n, tokens[order].astype("<u8").tobytes(), rank[order].tobytes()
-        return None
-
-    for batch in batches:
-        out = []
-        for row in zip(*(batch.column(c).to_pylist() for c in ("key", "n", "bucket", "tokens", "rank"))):
-            if held and row[0] != held[0][0]:
-                out.append(close())
-                held = []
-            held.append(row)
-        out = [x for x in out if x]
-        if out:
-            yield C.batch_of(_LIVE, *map(list, zip(*out)))
-    if held and (last := close()):
-        yield C.batch_of(_LIVE, *([x] for x in last))
+def _gather(table: pa.Table) -> pa.Table:
+    """Of one partition of classes: each class's shared shingles together, if they
+    can still link it: its lonely shingles do not fill its prefix."""
+    col = {c: table.column(c).to_pylist() for c in table.column_names}
+    home = np.frombuffer(b"".join(col["home"]), "<u8").reshape(-1, 2)
+    known, at = np.unique(home[:, 0], return_index=True)
+    key = np.repeat(np.frombuffer(b"".join(col["keys"]), "<u8"), np.frombuffer(b"".join(col["runs"]), "<u4"))
+    if not len(key):
+        return pa.Table.from_batches([], schema=_LIVE)
+    token = np.concatenate([_from_six(t) | (_U(b) << _U(48)) if b >= 0 else np.frombuffer(t, "<u8") for b, t in zip(col["bucket"], col["tokens"])])
+    rank = np.frombuffer(b"".join(col["ranks"]), np.uint8)
+    del col
+    order = np.lexsort((token, rank, key))
+    key, token, rank = key[order], token[order], rank[order]
+    once = _breaks(key, token)  # a hot shingle comes from every chunk that has the class
+    key, token, rank = key[once], token[once], rank[once]
+    first = _breaks(key)
+    stop = np.append(first[1:], len(key))
+    n = home[at[np.searchsorted(known, key[first])], 1].astype(np.int64)
+    live = stop - first >= least_overlap(n)
+    first, stop, n = first[live], stop[live], n[live]
+    raw, ranks = token.astype("<u8").tobytes(), rank.tobytes()
+    cut = lambda data, w: [data[w * a : w * b] for a, b in zip(first.tolist(), stop.tolist())]
+    return pa.Table.from_batches([C.batch_of(_LIVE, key[first].view(np.int64), n.astype(np.int32), cut(raw, 8), cut(ranks, 1))])
 
 
 def _edges(most: int) -> list[int]:
@@ -230,6 +306,21 @@ def _edges(most: int) -> list[int]:
     return out
 
 
+def _combined(t: np.ndarray, g: np.ndarray, k: int, salt) -> np.ndarray:
+    """Hashes of all combinations of k shingles of one group."""
+    order = np.lexsort((t, g))
+    t, g = t[order], g[order]
+    at = np.arange(len(t))
+    held = C.mix(t ^ salt)
+    for _ in range(k - 1):  # each is extended by every later shingle of its group
+        end = np.searchsorted(g, g[at], side="right")
+        more = end - at - 1
+        start = np.repeat(at + 1, more)
+        step = np.arange(int(more.sum())) - np.repeat(np.cumsum(more) - more, more)
+        held, at = C.mix(np.repeat(held, more) + t[start + step]), start + step
+    return held
+
+
 def signatures(n: int, tokens: np.ndarray, rank: np.ndarray, edges: np.ndarray) -> np.ndarray:
     """Index entries of a set whose shared shingles come rare ones first."""
     own = int(np.searchsorted(edges, n, side="right")) - 1
@@ -238,24 +329,22 @@ def signatures(n: int, tokens: np.ndarray, rank: np.ndarray, edges: np.ndarray)
     for band in (own, own + 1):
         salt = _U(((band + 1) * 0x9E3779B97F4A7C15) & 0xFFFFFFFFFFFFFFFF)
         low = int(edges[band])
-        frequent = (rank >= FREQUENT) if low >= PAIRED_FROM else np.zeros(len(tokens), bool)
+        # 1: indexed singly, 2 and 3: in combinations of so many
+        kind = 1 + (rank >= FREQUENT).astype(np.int64) + (rank >= VERY) if low >= PAIRED_FROM else np.ones(len(tokens), np.int64)
         groups = max(1, low // PER_GROUP)
-        group = (C.mix(tokens ^ salt) % _U(groups)).astype(np.int64)
-        # what each shingle adds to the number that a partner without any entry lacks
-        adds = np.ones(len(tokens), np.int64)
-        seen_first = np.flatnonzero(frequent)
-        _, leaders = np.unique(group[seen_first], return_index=True)
-        adds[seen_first[leaders]] = 0
+        group = (C.mix(tokens ^ salt) % _U(groups)).astype(np.int64) * 4 + kind
+        # what each shingle adds to the number that a partner without any entry lacks:
+        # of a group, it may hold one less than a combination has
+        order = np.argsort(group, kind="stable")
+        first = np.flatnonzero(np.concatenate(([True], np.diff(group[order]) != 0)))
+        nth = np.empty(len(tokens), np.int64)
+        nth[order] = np.arange(len(tokens)) - np.repeat(first, np.diff(np.append(first, len(tokens))))
+        adds = nth >= kind - 1
         end = int(np.searchsorted(np.cumsum(adds), spare + 1)) + 1
-        t, f, g = tokens[:end], frequent[:end], group[:end]
-        out.append(C.mix(t[~f] + salt))
-        t, g = t[f], g[f]
-        order = np.argsort(g, kind="stable")
-        t, g = t[order], g[order]
-        for step in range(1, int(np.bincount(g).max()) if len(g) else 0):
-            same = g[step:] == g[:-step]
-            x, y = t[step:][same], t[:-step][same]
-            out.append(C.mix(C.mix(np.minimum(x, y) ^ salt) + np.maximum(x, y)))
+        t, f, g = tokens[:end], kind[:end], group[:end]
+        out.append(C.mix(t[f == 1] + salt))
+        for k in (2, 3):
+            out.append(_combined(t[f == k], g[f == k], k, salt))
     return np.unique(np.concatenate(out))
 
 
@@ -280,8 +369,11 @@ def _index(live: DataFrame, edges: list[int]) -> DataFrame:
     return live.mapInArrow(run, "entry long, key long")
 
 
-def _heads(batches):
-    """Rows ordered by entry: each set tied to its entry's first one."""
+_TIE = pa.schema([("entry", pa.int64()), ("key", pa.int64()), ("head", pa.int64())])
+
+
+def _ties(batches):
+    """Rows ordered by entry: each set with its entry's first one."""
     last = head = None
     for batch in batches:
         entry, key = batch.column("entry").to_numpy(), batch.column("key").to_numpy()
@@ -294,8 +386,21 @@ def _heads(batches):
         of = first[np.cumsum(new) - (1 if new[0] else 0)]
         last, head = entry[-1], of[-1]
         tied = of != key
-        a, b = np.unique(np.stack([key[tied], of[tied]]), axis=1)
-        yield C.batch_of(_BLOCK, a, b)
+        if tied.any():
+            yield C.batch_of(_TIE, entry[tied], key[tied], of[tied])
+
+
+def _hold(batches):
+    """Of pairs of sets: those that link."""
+    for batch in batches:
+        col = {c: batch.column(c).to_pylist() for c in batch.schema.names}
+        out = []
+        for a, n, x, b, m, y in zip(*(col[c] for c in ("a", "n", "x", "b", "m", "y"))):
+            both = len(np.intersect1d(np.frombuffer(x, "<u8"), np.frombuffer(y, "<u8"), assume_unique=True))
+            if 100 * both >= PERCENT * (n + m - both):
+                out.append((a, b))
+        if out:
+            yield C.batch_of(_BLOCK, *map(list, zip(*out)))
 
 
 _BLOCK = pa.schema([("a", pa.int64()), ("b", pa.int64())])
@@ -345,7 +450,7 @@ def block_links(keys: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray]) ->
 
 
 def _blocks(batches):
-    """Rows ordered by cluster and pair of blocks: the links of each."""
+    """Rows ordered by entry and pair of blocks: the links of each."""
     held: list[tuple] = []
 
     def close():
@@ -356,7 +461,7 @@ def _blocks(batches):
 
     for batch in batches:
         out = []
-        for row in zip(zip(*(batch.column(c).to_pylist() for c in ("cluster", "i", "j"))), *(batch.column(c).to_pylist() for c in ("key", "n", "shared"))):
+        for row in zip(zip(*(batch.column(c).to_pylist() for c in ("entry", "i", "j"))), *(batch.column(c).to_pylist() for c in ("key", "n", "shared"))):
             if held and row[0] != held[0][0]:
                 out += close()
                 held = []
@@ -367,37 +472,54 @@ def _blocks(batches):
         yield C.batch_of(_BLOCK, *map(list, zip(*out)))
 
 
-def links(docs: DataFrame, total: int, words: int = WORDS) -> DataFrame:
+def links(docs: DataFrame, total: int, hot: np.ndarray, words: int = WORDS) -> DataFrame:
     """Verified links between classes (a, b: class keys), enough of them to give
     the components."""
     spark = docs.sparkSession
-    buckets = 1
-    while buckets * BUCKET_SHINGLES < total and buckets < 1 << 16:
+    buckets = MIN_BUCKETS
+    while buckets * BUCKET_SHINGLES < total and buckets < MAX_BUCKETS:
         buckets *= 2
-    shared = postings(docs, buckets, words).repartition(buckets, "bucket").groupBy("bucket").applyInArrow(_shared, "key long, n int, bucket int, tokens binary, rank binary")
-    live = shared.repartition("key").sortWithinPartitions("key", "bucket").mapInArrow(_gather, "key long, n int, shared binary, rank binary")
+    targets = max(buckets, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    packed = postings(docs, buckets, hot, words).repartition(buckets, "bucket").groupBy("bucket").applyInArrow(_shared(targets), _SHARED_SQL)
+    live = packed.repartition(targets, "target").groupBy("target").applyInArrow(_gather, "key long, n int, shared binary, rank binary")
     live = C.materialize(live, "jaccard-live")
     most = live.agg(F.max("n")).first()[0]
     if most is None:
         return spark.createDataFrame([], "a long, b long")
     entries = _index(live, _edges(2 * most + 2)).repartition("entry").sortWithinPartitions("entry", "key")
-    met = entries.mapInArrow(_heads, "a long, b long").distinct()
-    clusters = C.materialize(components(met), "jaccard-clusters").select(F.col("node").alias("key"), F.col("root").alias("cluster"))
-    count = clusters.groupBy("cluster").agg(F.ceil(F.count("*") / BLOCK_SETS).cast("int").alias("blocks"))
-    rows = live.select("key", "n", "shared").join(clusters, "key").join(count, "cluster")
+    ties = C.materialize(entries.mapInArrow(_ties, "entry long, key long, head long"), "jaccard-ties")
+    one = live.select(F.col("key").alias("a"), "n", F.col("shared").alias("x"))
+    two = live.select(F.col("key").alias("b"), F.col("n").alias("m"), F.col("shared").alias("y"))
+    met = ties.select(F.col("key").alias("a"), F.col("head").alias("b")).distinct()
+    first = C.materialize(met.join(two.hint("merge"), "b").join(one.hint("merge"), "a").select("a", "n", "x", "b", "m", "y").mapInArrow(_hold, "a long, b long"), "jaccard-links")
+    return first.unionByName(C.materialize(_others(live, ties, components(first)), "jaccard-links"))
+
+
+def _others(live: DataFrame, ties: DataFrame, found: DataFrame) -> DataFrame:
+    """Links among the sets of an entry besides its first one, where these are in
+    several components so far."""
+    rows = ties.join(found.select(F.col("node").alias("key"), "root").hint("merge"), "key", "left").select("entry", "key", F.coalesce("root", "key").alias("root"))
+    state = rows.groupBy("entry").agg(F.count("*").alias("sets"), F.min("root").alias("low"), F.max("root").alias("high"), F.sum(F.xxhash64("key").cast("decimal(38,0)")).alias("sum"), F.bit_xor(F.xxhash64("key", F.lit(7))).alias("xor"))
+    # entries of the same sets are gone through once
+    open_ = state.where("low <> high").groupBy("sets", "sum", "xor").agg(F.min("entry").alias("entry")).select("entry", F.ceil(F.col("sets") / BLOCK_SETS).cast("int").alias("blocks"))
+    open_ = C.materialize(open_, "jaccard-open")
+    rows = ties.select("entry", "key").join(open_.hint("merge"), "entry").join(live.select("key", "n", "shared").hint("merge"), "key")
     rows = rows.withColumn("own", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    rows = rows.select("cluster", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "key", "n", "shared")
-    rows = rows.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "key")
-    return C.materialize(rows.mapInArrow(_blocks, "a long, b long"), "jaccard-links")
+    rows = rows.select("entry", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "key", "n", "shared")
+    rows = rows.repartition("entry", "i", "j").sortWithinPartitions("entry", "i", "j", "key")
+    return rows.mapInArrow(_blocks, "a long, b long")
 
 
 def linked(docs: DataFrame, words: int = WORDS) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of docs."""
-    heads = C.materialize(sets(docs, words), "jaccard-sets")
+    got = C.materialize(sets(docs, words), "jaccard-sets")
+    heads = got.where("not many").drop("many")
     total = heads.agg(F.sum("n_shingles")).first()[0] or 0
+    hot = got.where("many").groupBy("k1").agg(F.sum("n_shingles").alias("n")).where(F.col("n") >= max(HOT_SETS, total // MOST_HOT)).select("k1").collect()  # below MOST_HOT
+    hot = np.sort(np.array([r.k1 for r in hot], np.int64).view(_U))
     classes = heads.where("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("first"))
-    found = components(links(docs, total, words))
+    found = components(links(docs, total, hot, words))
     roots = classes.join(found.select(F.col("node").alias("k1"), "root"), "k1", "left").withColumn("root", F.coalesce("root", "k1"))
     least = roots.groupBy("root").agg(F.min("first").alias("component_id"))
     by_class = roots.join(least, "root").select(F.col("k1").alias("c1"), F.col("k2").alias("c2"), "component_id")

@@ -152,8 +152,10 @@ def test_jaccard(spark, monkeypatch):
     given += [(i + 1, None), (i + 2, ""), (i + 3, "The SAME five"), (i + 4, "the same Five")]
     df = spark.createDataFrame(given, "doc_id long, text string")
     want = brute_components(given)
-    for block in (1024, 16):
+    for block, buckets, hot in ((1024, 1 << 30, 1 << 30), (16, 300, 8)):
         monkeypatch.setattr(jaccard, "BLOCK_SETS", block)
+        monkeypatch.setattr(jaccard, "BUCKET_SHINGLES", buckets)
+        monkeypatch.setattr(jaccard, "HOT_SETS", hot)
         got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.linked(df).collect()}
         assert got == want
 
@@ -164,7 +166,7 @@ def test_signatures_never_miss():
     for _ in range(300):
         n = rnd.choice((1, 2, 5, 20, 30, 80, 200))
         tokens = np.array(rnd.sample(range(1 << 40), n + 60), np.uint64)
-        ranks = np.array([rnd.choice((1, 1, 2, 3, 5, 8)) for _ in tokens], np.uint8)
+        ranks = np.array([rnd.choice((1, 1, 2, 3, 5, 8, 10, 12, 255)) for _ in tokens], np.uint8)
         x = sorted(range(n))
         drop = rnd.sample(x, min(n - 1, rnd.randint(0, n // 4)))
         y = [k for k in x if k not in drop] + list(range(n, n + rnd.randint(0, max(0, n // 6))))
