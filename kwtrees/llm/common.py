@@ -131,6 +131,19 @@ LOWER[0x41:0x5B] += 32
 TABLES = {k: byte_table(k) for k in ("alnum", "space")}
 
 
+def _sums(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    up, down = _POWERS.reach(len(data) + 1)
+    sums = np.zeros(len(data) + 1, _U)
+    np.cumsum((data.astype(_U) + _U(1)) * up[: len(data)], out=sums[1:])
+    return sums, down
+
+
+def range_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hashes of byte ranges."""
+    sums, down = _sums(data)
+    return mix((sums[end] - sums[start]) * down[start] + (end - start).astype(_U))
+
+
 def split_words(texts: list[bytes], kind: str, lower: bool = True, stems: tuple[int, ...] = ()):
     """Word hashes of many texts at once.
 
@@ -148,9 +161,7 @@ def split_words(texts: list[bytes], kind: str, lower: bool = True, stems: tuple[
     inside = TABLES[kind][data]
     edge = np.flatnonzero(np.diff(np.concatenate(([False], inside)).astype(np.int8)))
     start, end = edge[0::2], edge[1::2]
-    up, down = _POWERS.reach(len(data) + 1)
-    sums = np.zeros(len(data) + 1, _U)
-    np.cumsum((data.astype(_U) + _U(1)) * up[: len(data)], out=sums[1:])
+    sums, down = _sums(data)
     of = lambda to: mix((sums[to] - sums[start]) * down[start] + (to - start).astype(_U))
     h = of(end)
     first = np.searchsorted(start, begin)

@@ -56,7 +56,7 @@ def tokenize(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
     def run(batches):
         pid, sent, encode = TaskContext.get().partitionId(), {}, tokens.encoder(tokenizer, "part").encode
         for batch in C.chunks(batches, remember=True):
-            ids = [x + last for x in encode(batch.column("text").to_pylist())]
+            ids = [x + last for x in encode(C.utf8(batch.column("text")))]
             source, before = batch.column("source").to_pylist(), []
             for s, x in zip(source, ids):
                 before.append(sent.get(s, 0))

@@ -53,11 +53,14 @@ def encode(values: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, np.ndarra
     slot = np.arange(len(values)) + np.repeat(4 * np.concatenate(([0], np.cumsum(groups)[:-1])) - np.concatenate(([0], np.cumsum(sizes)[:-1])), sizes)
     full = np.zeros(4 * int(groups.sum()), np.uint32)
     full[slot] = values
-    n = 1 + (full > 0xFF).astype(np.int64) + (full > 0xFFFF) + (full > 0xFFFFFF)
-    code = (n - 1).reshape(-1, 4).astype(np.uint8)
+    wide = 2 if not len(full) or int(full.max()) <= 0xFFFF else 4
+    n = np.ones(len(full), np.uint8)
+    for limit in (0xFF, 0xFFFF, 0xFFFFFF)[: wide - 1]:
+        n += full > limit
+    code = (n - 1).reshape(-1, 4)
     control = code[:, 0] | code[:, 1] << 2 | code[:, 2] << 4 | code[:, 3] << 6
-    data = full.astype("<u4").view(np.uint8).reshape(-1, 4)[np.arange(4) < n[:, None]]
-    per = np.concatenate(([0], np.cumsum(n)))[4 * np.concatenate(([0], np.cumsum(groups)))]
+    data = full.astype(f"<u{wide}").view(np.uint8).reshape(-1, wide)[np.arange(wide, dtype=np.uint8) < n[:, None]]
+    per = np.concatenate(([0], np.cumsum(n, dtype=np.int64)))[4 * np.concatenate(([0], np.cumsum(groups)))]
     return control.astype(np.uint8), data, groups, np.diff(per)
 
 
@@ -67,7 +70,7 @@ def decode(control: np.ndarray, data: np.ndarray, sizes: np.ndarray) -> np.ndarr
     at = np.cumsum(n) - n
     padded = np.concatenate((data, np.zeros(4, np.uint8))).astype(np.uint32)
     out = padded[at]
-    for i in (1, 2, 3):
+    for i in range(1, int(n.max()) if len(n) else 0):
         out |= np.where(n > i, padded[at + i] << np.uint32(8 * i), np.uint32(0))
     groups = -(-sizes // 4)
     first = 4 * np.concatenate(([0], np.cumsum(groups)[:-1]))
@@ -100,7 +103,7 @@ def tokenize(docs: DataFrame, tokenizer: str, end_id: int) -> DataFrame:
         make = tokens.encoder(tokenizer, "gap").encode
         total = np.zeros(1 << 16, np.int64)
         for batch in C.chunks(batches, remember=True):
-            ids = [x + last for x in make(batch.column("text").to_pylist())]
+            ids = [x + last for x in make(C.utf8(batch.column("text")))]
             total += np.bincount(np.frombuffer(b"".join(ids), np.uint16), minlength=1 << 16)
             yield C.batch_of(schema, batch.column("doc_id"), [len(x) // 2 for x in ids], ids, pa.nulls(len(ids), pa.binary()), pa.nulls(len(ids), pa.binary()))
         seen = np.flatnonzero(total)

@@ -1,11 +1,12 @@
 """Exact token ids of whole texts by a public tokenizer file, fast enough for a
 corpus. Neither tokenizer used here merges across a space, so a text's ids are
-those of its space-separated pieces. A piece's ids are remembered; new pieces go
-in one call to a byte-pair merger built from the same file's vocabulary. What
-that shortcut does not cover (white space beside a space, control characters,
-letters whose lower case depends on their neighbours, texts that hold an added
-token) is encoded by the
-tokenizers library itself, and the tests hold both ways against each other."""
+those of its space-separated pieces. The pieces of many texts are cut and hashed at
+once on their bytes; the ids of each are remembered by its hash, with its length
+and first bytes as a check, and new pieces go in one call to a byte-pair merger
+built from the same file's vocabulary. What that shortcut does not cover (white
+space beside a space, control characters, letters whose lower case depends on
+their neighbours, texts that hold an added token) is encoded by the tokenizers
+library itself, and the tests hold both ways against each other."""
 
 from __future__ import annotations
 
@@ -20,6 +21,9 @@ from . import common
 #: Pieces a worker remembers for good, the first it meets (the frequent ones are
 #: soon among them); later ones are forgotten after the batch at hand.
 REMEMBER = 350_000
+_U = np.uint64
+#: First piece of a text, which has no space before it.
+_FIRST = _U(0xC6BC279692B5CC83)
 _LOADED: dict[tuple[str, str], "Encoder"] = {}
 common.FORGET.append(_LOADED.clear)
 
@@ -57,11 +61,11 @@ class Encoder:
         self.size = self.tokenizer.get_vocab_size()
         assert self.size <= 1 << 16, "ids are kept in 16 bits"
         self.gap = spaces == "gap"
-        self.known: dict[str, bytes | None] = {}
+        self.known = Pieces()
         with open(path, encoding="utf-8") as file:
             spec = json.load(file)
         special = {t["content"] for t in spec["added_tokens"]}
-        self.added = sorted({c.lower() if self.gap else c for c in special})
+        self.added = sorted({(c.lower() if self.gap else c).encode() for c in special})
         letters, end = _byte_letters(), spec["model"].get("end_of_word_suffix") or ""
         ranks = {}
         for token, rank in spec["model"]["vocab"].items():
@@ -70,7 +74,7 @@ class Encoder:
                 ranks[bytes(letters[c] for c in (token[: -len(end)] if last else token)) + b"\0" * last] = rank
         cut = spec["pre_tokenizer"].get("pretokenizers", [{}])[0].get("pattern", {}).get("Regex", "")
         if self.gap:  # pieces are lower-cased, split, and each part ends with the mark
-            self.parts = regex.compile(cut)
+            self.parts = regex.compile(f"{cut}|\n")
             pattern, mark = "[^\\x00]*\\x00", b"\1\0"
         else:
             pattern, mark = r"\x00|'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}\x00]+|\s+(?!\S)|\s+", b"\0"
@@ -87,65 +91,134 @@ class Encoder:
             return "\0" not in piece
         return "\0" not in piece and "\1" not in piece and "Σ" not in piece and "İ" not in piece
 
-    def _merge(self, pieces: list[str]) -> list[bytes]:
-        """Ids of pieces by the merger; all in one string with marks between."""
+    def _merge(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of pieces by the merger, one after the other, and how many each has;
+        all in one string with marks between."""
         if not pieces:
-            return []
-        if self.gap:
-            parts = self.parts.findall
-            low = [unicodedata.normalize("NFC", p).lower() for p in pieces]
-            text = "".join("".join([x + "\0" for x in parts(p)]) + "\1\0" for p in low)
+            return np.zeros(0, np.uint16), np.zeros(0, np.int32)
+        if self.gap:  # no piece holds a line end
+            low = unicodedata.normalize("NFC", "\n".join(pieces)).lower() + "\n"
+            text = ("\0".join(self.parts.findall(low)) + "\0").replace("\n\0", "\1\0")
         else:
-            text = "".join([p + "\0" for p in pieces])
+            text = "\0".join(pieces) + "\0"
         ids = np.array(self.merger.encode_ordinary(text), np.uint16)
-        at = np.flatnonzero(ids == self.mark)
-        raw = ids.tobytes()
-        return [raw[2 * a : 2 * b] for a, b in zip([0, *(at[:-1] + 1).tolist()], at.tolist())]
-
-    def _learn(self, pieces: set[str]) -> None:
-        """Ids of new pieces; None for one whose text the library must encode."""
-        known = self.known
+        last = ids == self.mark
+        return ids[~last], (np.diff(np.flatnonzero(last), prepend=-1) - 1).astype(np.int32)
+
+    def _learn(self, pieces: list[bytes], first: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of new pieces, one after the other, and how many each has; -1 for
+        one whose whole text the library must encode. ``first``: which have no
+        space before them."""
+        texts = b" ".join(pieces).decode("utf-8").split(" ")
         if self.gap:
-            plain = [p for p in pieces if self._plain(p)]
-            known.update(zip(plain, self._merge(plain)))
+            if self._plain("".join(texts)):
+                return self._merge(texts)
+            plain = np.fromiter(map(self._plain, texts), bool, len(texts))
         else:
-            plain = [p for p in pieces if p and self._plain(p) and not p[0].isspace() and not p[-1].isspace()]
-            known.update(dict.fromkeys(pieces))
-            known.update(zip(plain, self._merge([" " + p for p in plain])))
-        if self.gap and len(plain) < len(pieces):
-            odd = [p for p in pieces if not self._plain(p)]
-            known.update(zip(odd, self._raw(odd)))
-
-    def _holds_added(self, text: str) -> bool:
-        """Whether an added token may stand in a text, which then is the library's."""
-        text = text.lower() if self.gap else text
-        return any(c in text for c in self.added)
-
-    def encode(self, texts: list[str]) -> list[bytes]:
+            plain = np.fromiter((p == p.strip() and "\0" not in p for p in texts), bool, len(texts))
+        given = [t if self.gap or f else " " + t for t, ok, f in zip(texts, plain.tolist(), first.tolist()) if ok]
+        ids, count = self._merge(given)
+        sizes = np.full(len(texts), -1, np.int32)
+        sizes[plain] = count
+        if self.gap:  # the library's ids of single pieces go in between
+            odd = np.flatnonzero(~plain)
+            got = dict(zip(odd.tolist(), self._raw([texts[i] for i in odd.tolist()])))
+            sizes[odd] = [len(x) // 2 for x in got.values()]
+            own = iter(np.split(ids, np.cumsum(count)[:-1]))
+            ids = np.concatenate([np.frombuffer(got[i], np.uint16) if i in got else next(own) for i in range(len(texts))])
+        return ids, sizes
+
+    def encode(self, texts: list[str] | list[bytes]) -> list[bytes]:
         """Little-endian unsigned 16-bit ids of each text."""
-        own = [i for i, t in enumerate(texts) if self._holds_added(t)]
-        if own:
-            ids = iter(self._raw([texts[i] for i in own]))
-            others = set(range(len(texts))).difference(own)
-            rest = iter(self.encode([texts[i] for i in sorted(others)]) if others else [])
-            return [next(rest) if i in others else next(ids) for i in range(len(texts))]
-        cut = [(t.lower().replace("\n", " ") if self.gap and self._plain(t) else t).split(" ") for t in texts]
-        heads: list[bytes | None] = [b""] * len(texts)
-        if not self.gap:  # a text's first piece has no space before it
-            first = [p.pop(0) for p in cut]
-            plain = [bool(f) and self._plain(f) and not f[-1].isspace() for f in first]
-            done = iter(self._merge([f for f, ok in zip(first, plain) if ok]))
-            heads = [next(done) if ok else None for ok in plain]
-        missing = set().union(*cut).difference(self.known)
-        passing = missing if len(self.known) >= REMEMBER else ()
-        if missing:
-            self._learn(missing)
-        get, join, out = self.known.__getitem__, b"".join, []
-        for text, head, pieces in zip(texts, heads, cut):
-            try:
-                out.append(head + join(map(get, pieces)))
-            except TypeError:  # some piece, or the first one, is None
-                out.append(self._raw([text])[0] if text else b"")
-        for piece in passing:
-            del self.known[piece]
+        given = [t.encode() if isinstance(t, str) else t for t in texts]
+        sizes = np.fromiter(map(len, given), np.int64, len(given))
+        begin = np.concatenate(([0], np.cumsum(sizes + 1)))
+        raw = b" ".join(given) + b" "
+        data = np.frombuffer(raw, np.uint8)
+        if self.gap:
+            data = common.LOWER[data]
+            raw = data.tobytes()
+            space = (data == 32) | (data == 10)
+        else:
+            space = data == 32
+        whole = np.zeros(len(given), bool)  # the library's texts
+        for mark in self.added:
+            at = raw.find(mark)
+            while at >= 0:
+                whole[np.searchsorted(begin, at, side="right") - 1] = True
+                at = raw.find(mark, at + 1)
+        if not self.gap:  # a space beside a space, or at either end of a text
+            twice = np.flatnonzero(space[1:] & space[:-1])
+            near = np.searchsorted(begin, np.concatenate((twice, twice + 1)), side="right") - 1
+            of = near[np.isin(np.concatenate((twice, twice + 1)), begin[1:] - 1, invert=True)]
+            whole[of] = True
+            whole |= (sizes > 0) & (data[np.minimum(begin[:-1], len(data) - 1)] == 32)
+        edge = np.flatnonzero(np.diff(np.concatenate(([True], space)).astype(np.int8)))
+        start, end = edge[0::2], edge[1::2]
+        doc = np.searchsorted(begin, start, side="right") - 1
+        if whole.any():
+            keep = ~whole[doc]
+            start, end, doc = start[keep], end[keep], doc[keep]
+        key = common.range_hashes(data, start, end)
+        if not self.gap:
+            key[start == begin[doc]] ^= _FIRST
+        ids, count = self.known.find(key, data, start, end, lambda at: self._learn([raw[a:b] for a, b in zip(start[at].tolist(), end[at].tolist())], start[at] == begin[doc[at]]))
+        per = np.bincount(doc, weights=np.maximum(count, 0), minlength=len(given)).astype(np.int64)
+        if (count < 0).any():
+            whole[doc[count < 0]] = True
+        stop = 2 * np.cumsum(per)
+        flat = ids.tobytes()
+        out = [flat[b - 2 * n : b] for b, n in zip(stop.tolist(), per.tolist())]
+        if whole.any():
+            own = np.flatnonzero(whole).tolist()
+            for i, x in zip(own, self._raw([given[i].decode("utf-8") for i in own])):
+                out[i] = x
         return out
+
+
+class Pieces:
+    """Ids of remembered pieces by hash, in sorted arrays."""
+
+    def __init__(self) -> None:
+        self.keys = np.zeros(0, _U)
+        self.check = np.zeros(0, _U)
+        self.start = np.zeros(0, np.int64)
+        self.size = np.zeros(0, np.int32)
+        self.ids = np.zeros(0, np.uint16)
+
+    def find(self, key: np.ndarray, data: np.ndarray, start: np.ndarray, end: np.ndarray, learn) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all pieces, one after the other, and the number of each.
+        ``learn`` gives the ids of pieces that are not known, by their places."""
+        keys, at, back = np.unique(key, return_index=True, return_inverse=True)
+        check = _beginnings(data, start[at], end[at])
+        begin, size = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int32)
+        hit = np.zeros(len(keys), bool)
+        if len(self.keys):
+            near = np.minimum(np.searchsorted(self.keys, keys), len(self.keys) - 1)
+            hit = (self.keys[near] == keys) & (self.check[near] == check)
+            begin[hit], size[hit] = self.start[near[hit]], self.size[near[hit]]
+        new, pool = np.flatnonzero(~hit), self.ids
+        if len(new):
+            more, sizes = learn(at[new])
+            some = np.maximum(sizes, 0)
+            begin[new], size[new] = len(pool) + np.cumsum(some) - some, sizes
+            pool = np.concatenate((pool, more))
+            if len(self.keys) < REMEMBER:
+                fresh = new if not len(self.keys) else new[self.keys[np.minimum(np.searchsorted(self.keys, keys[new]), len(self.keys) - 1)] != keys[new]]
+                order = np.argsort(np.concatenate((self.keys, keys[fresh])), kind="stable")
+                for name, own in (("keys", keys), ("check", check), ("start", begin), ("size", size)):
+                    setattr(self, name, np.concatenate((getattr(self, name), own[fresh]))[order])
+                self.ids = pool
+        count = size[back]
+        some = np.maximum(count, 0).astype(np.int64)
+        to = np.cumsum(some)
+        return pool[np.repeat(begin[back] - to + some, some) + np.arange(int(to[-1]) if len(to) else 0)], count
+
+
+def _beginnings(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """Length and first seven bytes of pieces, in one number."""
+    out = np.minimum(end - start, 255).astype(_U)
+    for i in range(7):
+        at = start + i
+        out = out << _U(8) | np.where(at < end, data[np.minimum(at, len(data) - 1)], 0).astype(_U)
+    return out
