@@ -11,10 +11,11 @@ triples of very frequent ones.
 
 Every set is verified against the first set of each of its index entries. What
 that links is one component already. Only entries whose other sets are still in
-several components go on: their sets are verified against each other in blocks of
-bounded size, all of two blocks at once by matrix products, and a spanning forest
-of the links that hold leaves a block. Entries are never expanded into pairs, and
-no link between different texts is lost for the components.
+several components go on: they tie these sets into clusters, whose sets are verified
+against each other in blocks of bounded size, all of two blocks at once by matrix
+products, and a spanning forest of the links that hold leaves a block. Entries are
+never expanded into pairs, and no link between different texts is lost for the
+components.
 
 Shuffled postings are packed: a row carries the shingles that one chunk of
 documents has in one hash range, in six bytes each, and what a range answers goes
@@ -497,13 +498,14 @@ def links(docs: DataFrame, total: int, hot: np.ndarray, words: int = WORDS) -> D
 
 def _others(live: DataFrame, ties: DataFrame, found: DataFrame) -> DataFrame:
     """Links among the sets of an entry besides its first one, where these are in
-    several components so far."""
-    rows = ties.join(found.select(F.col("node").alias("key"), "root").hint("merge"), "key", "left").select("entry", "key", F.coalesce("root", "key").alias("root"))
-    state = rows.groupBy("entry").agg(F.count("*").alias("sets"), F.min("root").alias("low"), F.max("root").alias("high"), F.sum(F.xxhash64("key").cast("decimal(38,0)")).alias("sum"), F.bit_xor(F.xxhash64("key", F.lit(7))).alias("xor"))
-    # entries of the same sets are gone through once
-    open_ = state.where("low <> high").groupBy("sets", "sum", "xor").agg(F.min("entry").alias("entry")).select("entry", F.ceil(F.col("sets") / BLOCK_SETS).cast("int").alias("blocks"))
-    open_ = C.materialize(open_, "jaccard-open")
-    rows = ties.select("entry", "key").join(open_.hint("merge"), "entry").join(live.select("key", "n", "shared").hint("merge"), "key")
+    several components so far. Such entries tie their sets into clusters; the sets
+    of a cluster are verified once, however many entries they share."""
+    rows = ties.select("entry", "key").join(found.select(F.col("node").alias("key"), "root").hint("merge"), "key", "left").select("entry", "key", F.coalesce("root", "key").alias("root"))
+    state = rows.groupBy("entry").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.min("key").alias("first")).where("low <> high")
+    open_ = C.materialize(ties.select("entry", "key").join(state.select("entry", "first").hint("merge"), "entry").select("key", "first").distinct(), "jaccard-open")
+    clusters = C.materialize(components(open_.select(F.col("key").alias("a"), F.col("first").alias("b"))), "jaccard-clusters").select(F.col("node").alias("key"), F.col("root").alias("entry"))
+    count = clusters.groupBy("entry").agg(F.ceil(F.count("*") / BLOCK_SETS).cast("int").alias("blocks"))
+    rows = live.select("key", "n", "shared").join(clusters.hint("merge"), "key").join(count.hint("merge"), "entry")
     rows = rows.withColumn("own", F.pmod(F.xxhash64("key"), F.col("blocks")).cast("int"))
     rows = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     rows = rows.select("entry", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "key", "n", "shared")
