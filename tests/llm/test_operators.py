@@ -224,16 +224,43 @@ def test_merged_transforms(seed):
         assert [x.tolist() for x in bwt.repeated(given, weight, shard_bytes=size)] == want
 
 
-def test_merge_is_the_transform_of_all():
-    one, two = [b"banana bandana" * 20], [b"bandana banana" * 20]
-    merged, _ = bwt.merge(bwt.shard(one, 40), bwt.shard(two, 40))
-    data = merged.data.tobytes()
-    texts = [data[p : p + 40] for p in merged.order.tolist()]
-    assert texts == sorted(texts)
-    assert [data[p - 1] for p in merged.order.tolist()] == merged.bwt.tolist()
+@pytest.mark.parametrize("seed", range(6))
+def test_merge_is_the_transform_of_all(seed):
+    """Shards merged from their transforms have the transform of all texts, and its
+    blocks are the suffixes with a common prefix of the length."""
+    rnd = random.Random(seed)
+    given = [bytes(rnd.choice(b"ab\0") for _ in range(rnd.randint(0, 60))) for _ in range(9)] + [b"banana bandana" * 9, b"bandana banana" * 9] * 2
+    rnd.shuffle(given)
+    parts = [bwt.shard(given[:3]), bwt.shard(given[3:4]), bwt.shard(given[4:])]
+    first, _ = bwt.merge(parts[0], parts[1], 20)
+    merged, blocks = bwt.merge(first, parts[2], 20)
+    whole = bwt.shard(given)
+    assert merged.bwt.tolist() == whole.bwt.tolist() and merged.at.tolist() == whole.at.tolist() and merged.texts == len(given)
+    place = {}
+    for i, text in enumerate(given):
+        for k in range(len(text) + 1):
+            place[len(place)] = (i, text[k:])
+    by_block = collections.defaultdict(set)
+    for at, block in zip(merged.at.tolist(), blocks.tolist()):
+        rest = place[at][1]
+        by_block[block].add(rest[:20] if len(rest) >= 20 else "short")
+    assert all(len(x) == 1 for x in by_block.values())
+    long = [next(iter(x)) for x in by_block.values() if x != {"short"}]
+    assert len(set(long)) == len(long)
+    # the text of a shard follows from its transform alone
+    step, begins = bwt.following(whole), np.sort(whole.bwt)
+    for i, text in enumerate(given):
+        r = int(np.flatnonzero(whole.at == sum(len(x) + 1 for x in given[:i]))[0])
+        out = []
+        while begins[r]:
+            out.append(int(begins[r]) - 1)
+            r = int(step[r])
+        assert bytes(out) == text
 
 
-def test_repeats(spark, docs, texts):
+@pytest.mark.parametrize("many", [4096, 3])
+def test_repeats(spark, docs, texts, many, monkeypatch):
+    monkeypatch.setattr(bwt, "MANY_CONTEXTS", many)
     rnd = random.Random(1)
     words = lambda n: "".join(rnd.choice("abcdefgh \u00e9") for _ in range(n))
     passage = words(400)
