@@ -39,7 +39,7 @@ from . import common as C
 LENGTH = 200
 SEED = 32
 #: Bytes of run texts that one merge takes up, and of a shard.
-MERGE_BYTES, SHARD_BYTES = 4 << 20, 2 << 20
+MERGE_BYTES, SHARD_BYTES = 256 << 10, 192 << 10
 #: Contexts from which a seed's windows are counted by their hashes.
 MANY_CONTEXTS = 4096
 #: Bytes of text that are cut into runs at once: arrays of a few MB stay near the processor.
@@ -149,7 +149,7 @@ def following(one: Shard) -> np.ndarray:
     transform alone: the suffixes that begin with a symbol are, in order, those
     with this symbol before them, moved on. An end is followed by itself."""
     by_symbol = np.argsort(one.bwt, kind="stable")
-    return np.concatenate((np.arange(one.texts), by_symbol[one.texts :]))
+    return np.concatenate((np.arange(one.texts), by_symbol[one.texts :])).astype(np.int32)
 
 
 def _first_key(one: Shard, step: np.ndarray, texts: int, before: int) -> np.ndarray:
