@@ -626,20 +626,48 @@ def test_url_rules(spark):
         return host, path, max(fits)[1:] if fits else (None, None)
 
     urls = [None, "", "no scheme", "http://A.COM/en/x", "http://com/en/", "https://example.com/en/7?x#y", "http://sub.example.com/en/8", "http://x.net/de/1", "http://example.net/de/81", "http://y.org/es/", "http://y.org?/es/", "http://xcom/en/", "x://h#/en/", "http://a.com/EN/1", "http://a.com/en/2\nz"]
-    urls += [f"http://s{i}.com/en/page{i}" for i in range(60)] + [f"http://s{i}.net/de/page{i}" for i in range(60)] + ["http://new.info/en/page?q=1"]
-    pages = spark.createDataFrame([(i, u, "<p>") for i, u in enumerate(urls)] + [(len(urls), urls[3], "")], "page_id long, url string, html string")
+    urls += [f"http://s{i}.com/en/page{i}" for i in range(60)] + [f"http://s{i}.net/de/page{i}" for i in range(60)] + [f"http://s{i}.org/fr/{i}" for i in range(30)]
+    pages = spark.createDataFrame([(i, u, "<p>", "x") for i, u in enumerate(urls)] + [(len(urls), urls[3], "", "x"), (None, None, None, None)], "page_id long, url string, html string, verdict string")
     got = {r.page_id: r for r in url_rules.judge(pages, url_rules.listed_labels(pages), min_support=0.05).collect()}
-    assert len(got) == len(urls) + 1
+    assert len(got) == len(urls) + 2
     for i, u in enumerate(urls):
         host, path, (rule, verdict) = expect(u)
         assert (got[i].host, got[i].path, got[i].rule) == (host, path, rule), u
-        assert verdict is None or got[i].verdict == verdict
-    assert got[0].verdict == got[2].verdict == "allow"
-    assert got[len(urls) - 1].verdict == "block" and got[len(urls) - 1].mined  # learnt: /en/ pages are blocked
+        assert got[i].verdict == (verdict or ("block" if got[i].mined else "allow")), u
+    assert {got[i].verdict for i, u in enumerate(urls) if u and ".org/" in u and "/es/" not in u} == {"allow"}  # what nobody labelled is not swept up
+    assert got[None].verdict == got[0].verdict == got[2].verdict == "allow"
     assert url_rules.judge(pages.limit(0), url_rules.listed_labels(pages)).count() == 0
     assert url_rules.judge(pages, url_rules.listed_labels(pages).limit(0)).where("mined is not null").count() == 0
 
 
+def test_mined_rules(spark):
+    """All rules above the limits, by counting every combination of every URL's
+    tokens, without those that a part of them makes needless; and what they block."""
+    from itertools import combinations
+
+    rnd = random.Random(2)
+    rows = []
+    for i in range(150):
+        bad = rnd.random() < 0.3
+        rows.append((f"http://{rnd.choice('ab')}.{'ads' if bad else 'site'}.com/{rnd.choice(('x', 'y'))}/{rnd.choice(('t', 'u'))}.{rnd.choice(('html', 'php'))}?{'click' if bad and rnd.random() < 0.7 else 'page'}={i}", bad and rnd.random() < 0.97))
+    labelled = spark.createDataFrame(rows + rows[:20], "url string, blocked boolean")
+    own = {r.url: frozenset(r.t) for r in labelled.select("url", url_rules.tokens(F.col("url")).alias("t")).collect()}
+    assert any("ending:php" in t for t in own.values()) and all(any(x.startswith("path1:") for x in t) for t in own.values())
+    count, hit = collections.Counter(), collections.Counter()
+    for url, blocked in rows:
+        for n in range(1, len(own[url]) + 1):
+            for c in combinations(sorted(own[url]), n):
+                count[c] += 1
+                hit[c] += blocked
+    least, sure = 0.05, 0.9
+    sound = {c: hit[c] / count[c] for c in count if hit[c] >= least * len(rows) and hit[c] / count[c] >= sure}
+    want = {c for c in sound if not any(set(d) < set(c) and sound[d] >= sound[c] for d in sound)}
+    rules = url_rules.mine(labelled, least, sure)
+    assert {tuple(r.tokens) for r in rules.collect()} == want and want
+    got = {r.url for r in url_rules.match(labelled, rules).collect()}
+    assert got == {u for u, t in own.items() if any(set(c) <= t for c in want)}
+
+
 def test_urls_native(spark):
     pages = spark.createDataFrame([(1, "http://a.com/en/x")], "page_id long, url string")
     plan = url_rules.judge(pages, url_rules.listed_labels(pages))._jdf.queryExecution().executedPlan().toString()
