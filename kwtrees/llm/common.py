@@ -150,7 +150,7 @@ def split_words(texts: list[bytes], kind: str, lower: bool = True, stems: tuple[
     Returns (hash, doc, start, end, first): per word its 64-bit hash, its text's
     index and its byte range in the text; ``first`` has the first word of each
     text and one entry more. With ``stems``, a list of the hashes of each word's
-    first so many bytes follows. All work is on byte arrays, so the cost does not
+    first so many letters follows. All work is on byte arrays, so the cost does not
     depend on how many texts there are.
     """
     data = np.frombuffer(b" ".join(texts) + b" ", np.uint8)
@@ -167,7 +167,11 @@ def split_words(texts: list[bytes], kind: str, lower: bool = True, stems: tuple[
     first = np.searchsorted(start, begin)
     doc = np.repeat(np.arange(len(texts)), np.diff(first))
     out = (h, doc, start - begin[doc], end - begin[doc], first)
-    return (*out, [of(np.minimum(end, start + n)) for n in stems]) if stems else out
+    if not stems:
+        return out
+    letter = (data & 0xC0) != 0x80
+    at, number = np.append(np.flatnonzero(letter), len(data)), np.cumsum(letter) - 1
+    return (*out, [of(np.minimum(end, at[np.minimum(number[start] + n, len(at) - 1)])) for n in stems])
 
 
 def _give_back() -> None:
@@ -208,7 +212,3 @@ def utf8(column: pa.Array) -> list[bytes]:
 def batch_of(schema: pa.Schema, *columns) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays(
         [c if isinstance(c, pa.Array) else pa.array(c, type=f.type) for c, f in zip(columns, schema)], schema=schema)
-
-
-def map_arrow(df: DataFrame, fn, schema: str) -> DataFrame:
-    return df.mapInArrow(fn, schema)

@@ -590,6 +590,75 @@ def test_toxicity(spark, none):
     assert {r.score for r in toxicity.score(docs, lab.limit(0)).collect()} == {0.0}
 
 
+def brute_evidence(rows, least, discount):
+    """Both models from their definition, by counting; the evidence of any text."""
+    seen, contexts = [set(), set()], [set(), set()]
+    for i, (text, label) in enumerate(rows):
+        w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text.lower())
+        seen[label].update(zip([None, None, *w], [None, *w], w))
+        contexts[label].update((i, v, x) for v, x in zip([None, *w], w))
+    pairs = [collections.Counter((v, w) for _, v, w in p) for p in seen]  # behind how many words
+    word = [collections.Counter(w for _, _, w in p) for p in contexts]  # in how many contexts
+    six, four = ([collections.Counter() for _ in pairs] for _ in range(2))
+    for c in (0, 1):
+        for w, n in word[c].items():
+            six[c][w[:6]] += n
+            four[c][w[:4]] += n
+    total = [sum(x.values()) for x in word]
+    few, share = int(total[1] <= total[0]), min(total) / sum(total)
+    kept = lambda n: max(sum(n) * share, n[few]) >= least
+
+    def lower(w):
+        p = last = None
+        for level, x, up in ((four, w[:4], None), (six, w[:6], w[:4]), (word, w, w[:6])):
+            n = [level[c][x] for c in (0, 1)]
+            if up is None:
+                share, above = sum(n) / sum(total), [1.0, 1.0]
+            else:
+                share, above = sum(n) / sum(last[c][up] for c in (0, 1)), p
+            here = [(max(n[c] - discount, 0) + discount * max(1, sum(kept([level[0][y], level[1][y]]) for y in level[c])) * above[c] * share) / total[c] for c in (0, 1)]
+            p = here if kept(n) else [above[c] * share for c in (0, 1)]
+            last = level
+        return p
+
+    def evidence(text):
+        w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text.lower())
+        out = 0.0
+        for v, x in zip([None, *w], w):
+            p = lower(x)
+            cv = [sum(n for (a, _), n in pairs[c].items() if a == v) for c in (0, 1)]
+            tv = [{b for a, b in pairs[c] if a == v} for c in (0, 1)]
+            both = [pairs[c][v, x] for c in (0, 1)]
+            q = p
+            if kept(both):
+                left = discount * len(tv[0] | tv[1]) / sum(cv)
+                q = [(1 - left) * max(both[c] - discount, 0) / (cv[c] - discount * len(tv[c])) + left * p[c] if cv[c] else p[c] for c in (0, 1)]
+            out += np.log(q[1]) - np.log(q[0])
+        return out
+
+    return evidence, lower, set(word[0]) | set(word[1])
+
+
+@pytest.mark.parametrize("least", [0.5, 3.0])
+def test_toxicity_models_by_counting(spark, monkeypatch, least):
+    monkeypatch.setattr(toxicity, "LEAST", least)
+    monkeypatch.setattr(toxicity, "LEAST_PAIRS", least)
+    rnd = random.Random(9)
+    rows = []
+    for i in range(60):
+        toxic = int(rnd.random() < 0.25)
+        some = ["lemon", "lemonade", "Stone", "stones", "\u00e9t\u00e9s", "\u0434\u043e\u043c\u0430\u0448\u043d\u0438\u0439", "\u0434\u043e\u043c\u0430\u0448\u043d\u044f\u044f"] + ["vorkel", "vorkelt"] * toxic
+        rows.append((i, " ".join(rnd.choice(some) for _ in range(rnd.randint(0, 12))), toxic))
+    df = spark.createDataFrame(rows, "doc_id long, text string, toxic int")
+    evidence, lower, every = brute_evidence([(t, y) for i, t, y in rows if toxicity.doc_fold(i) > 1], least, toxicity.DISCOUNT)
+    if least < 1:
+        assert [sum(lower(w)[c] for w in every) for c in (0, 1)] == pytest.approx([1.0, 1.0], abs=1e-9)
+    got = {r.doc_id: r.llr for r in toxicity.score(df.select("doc_id", "text"), df.select("doc_id", "toxic")).collect()}
+    known = {i: t for i, t, _ in rows if set(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", t.lower())) <= every}
+    assert len(known) > 50
+    assert {i: got[i] for i in known} == pytest.approx({i: evidence(t) for i, t in known.items()}, abs=1e-9)
+
+
 def test_toxicity_of_rare_words_in_many(spark):
     # six million counts of ordinary words do not hide a word of a few toxic texts
     word = F.transform(F.sequence(F.lit(1), F.lit(100_000)), lambda x: F.concat(F.lit("w"), F.hex(F.abs(F.hash("doc_id", x)))))
