@@ -158,7 +158,7 @@ def item_blocks(benchmark: DataFrame, window: int, block_bytes: int = BLOCK_BYTE
     blocks = max(1, -(-size // block_bytes))
     for i in range(blocks):
         got = rows.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == i).orderBy("item_id", "text").collect()
-        yield Items([r.item_id for r in got], [r.text.encode() for r in got], window)
+        yield Items([r.item_id for r in got], [r.text.encode() for r in got], window), i == blocks - 1
 
 
 def locate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES, finish=None, finished: str | None = None) -> DataFrame:
@@ -169,10 +169,10 @@ def locate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_by
     C.bound_batches(docs.sparkSession)
     out = docs.withColumn("found", F.array().cast(_FOUND)).withColumn("n_words", F.lit(0).cast("long"))
     schema = out.schema
-    blocks = list(item_blocks(benchmark, window, block_bytes))
-    for items in blocks:
+    for items, is_last in item_blocks(benchmark, window, block_bytes):  # one block on the driver at a time
         sent = docs.sparkSession.sparkContext.broadcast(items)
-        last = finish if items is blocks[-1] else None
+        del items
+        last = finish if is_last else None
 
         def run(batches, sent=sent, last=last):
             items = sent.value

@@ -14,8 +14,10 @@ once, written to the shared folder, and never shuffled.
 
 Defined cases: null text is empty and has only its end id; a null source is a
 queue of its own; repeated rows are packed as often as they occur; an empty
-table has no piece. The sources with the most tokens have their own queues, as
-many as ``MAX_QUEUES`` allows; all others share the last queue.
+table has no piece. A source that ``targets`` names has a queue of its own, and so
+have the largest others, as many as ``MAX_QUEUES`` allows. The rest are dealt by
+hash over shared queues; a shared queue has the sum of its sources' shares and
+sends their documents in the order of the partitions.
 """
 
 from __future__ import annotations
@@ -36,7 +38,8 @@ SEQUENCE = 1024
 #: Tokens of a window: so many sequences share the target mixture exactly.
 WINDOW = 64 * SEQUENCE
 END_ID = 0
-MAX_QUEUES = 256
+#: Queues besides those of named sources, and how many of them are shared.
+MAX_QUEUES, SHARED = 256, 16
 #: Target shares are kept as fractions of this, so that products fit 64 bits.
 GRAIN = 1 << 17
 #: Rows of the table of queue totals (about 40 bytes each) that may be broadcast.
@@ -130,11 +133,14 @@ def pieces(docs: DataFrame, tokenizer: str, targets: Mapping[str, float] | None
     spark = docs.sparkSession
     ids = C.materialize(tokenize(docs, tokenizer, end_id), "packing-ids")
     parts = C.materialize(ids.groupBy("pid", "source").agg(F.sum("n").alias("n")), "packing-totals")
-    totals = parts.groupBy("source").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "source").limit(MAX_QUEUES).collect()
-    known = {r.source: i for i, r in enumerate(totals[: MAX_QUEUES - 1] if len(totals) == MAX_QUEUES else totals)}
-    queue = F.coalesce(F.create_map(*(F.lit(x) for pair in known.items() for x in pair))[F.col("source")], F.lit(len(known))) if known else F.lit(0)
+    named = F.col("source").isin([s for s in targets or () if s is not None])
+    totals = parts.groupBy("source").agg(F.sum("n").alias("n")).orderBy(F.when(named, 0).otherwise(1), F.desc("n"), "source").limit(MAX_QUEUES + len(targets or ())).collect()
+    own = MAX_QUEUES + len(targets or ()) - SHARED
+    known = {r.source: i for i, r in enumerate(totals if len(totals) <= own else totals[:own])}
+    rest = F.lit(len(known)) + F.pmod(F.xxhash64("source"), F.lit(SHARED)).cast("int")
+    queue = F.coalesce(F.create_map(*(F.lit(x) for pair in known.items() for x in pair))[F.col("source")], rest) if known else rest
     parts = parts.withColumn("queue", queue)
-    sums = {r.queue: r.n for r in parts.groupBy("queue").agg(F.sum("n").alias("n")).collect()}
+    sums = {r.queue: r.n for r in parts.groupBy("queue").agg(F.sum("n").alias("n")).collect()}  # at most MAX_QUEUES and the targets
     count = max(sums, default=0) + 1
     amount = [sums.get(i, 0) for i in range(count)]
     names = sorted(known, key=known.get)

@@ -355,6 +355,19 @@ def test_packing(spark, docs, texts):
     check_packing(packing.pieces(docs, path, targets={"src0": 3.0, "src1": 1.0}).collect(), ids)
 
 
+def test_packing_many_sources(spark):
+    rows = [(i, f"some words of source {i % 700} and number {i}", f"s{i % 700}" if i % 11 else "big") for i in range(2100)]
+    path = tokens.tokenizer_path("byte_bpe_50k.json")
+    e = tokens.encoder(path, "part")
+    ids = {i: [*np.frombuffer(x, np.uint16).tolist(), 0] for (i, _, _), x in zip(rows, e.encode([t for _, t, _ in rows]))}
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    check_packing(packing.pieces(df, path, window=1024).collect(), ids)
+    got = packing.pieces(df, path, targets={"s699": 1.0, "s698": 1.0}, window=64).collect()
+    check_packing(got, ids)
+    first = {r.source for r in got if r.sequence_id == 0 and r.offset < 64}
+    assert first == {"s698", "s699"}  # small sources that are named come first, whatever their size
+
+
 def test_packing_schedule():
     plan = packing.Schedule([5000, 100, 0, 1], [3.0, 1.0, 1.0, 0.0], window=64)
     places = np.concatenate([plan.place(q, np.arange(n))[0] for q, n in enumerate([5000, 100, 0, 1])])
@@ -552,6 +565,47 @@ def test_surrogates_of_whole_names_and_numbers(spark):
     assert house.n_entities == 1 and house.text.endswith("'s house it is") and dates.n_entities == 0
 
 
+def test_surrogates_of_one_person(spark):
+    given = ["Mr John Smith came. Later Smith left; John too, not Johnson. Contact Mr Smith.", "Mrs Smith only", "Mr John Smith again, and Mrs Anna Smith with Mrs Smith", "fe80::1ff:fe23:4567:890a and 2001:0DB8:85A3:0000:0000:8A2E:0370:7334 paid from DE89 3704 0044 0532 0130 00 or GB82WEST12345698765432"]
+    rows = spark.createDataFrame(list(enumerate(given)), "doc_id long, text string")
+    got = {r.doc_id: r.text for r in surrogates.replace(rows, "k").collect()}
+    first, last = re.match(r"Mr (\S+) (\S+) came", got[0]).groups()
+    assert got[0] == f"Mr {first} {last} came. Later {last} left; {first} too, not Johnson. Contact Mr {last}." and "Smith" not in got[0]
+    assert got[2].startswith(f"Mr {first} {last} again") and re.search(r"Mrs (\S+) (\S+) with Mrs \2$", got[2])
+    assert got[1] != given[1] and last not in got[1]
+    six, big, one, two = re.match(r"(\S+) and (\S+) paid from (DE.*) or (GB\S+)$", got[3]).groups()
+    for new, old in ((six, given[3][:24]), (big, given[3][29:68])):
+        assert re.sub("[0-9A-Fa-f]", "x", new) == re.sub("[0-9A-Fa-f]", "x", old.strip()) and new != old
+    for account in (one, two):
+        digits = account.replace(" ", "")
+        assert int("".join(str(int(c, 36)) for c in digits[4:] + digits[:4])) % 97 == 1
+    assert [len(x) for x in one.split(" ")] == [4, 4, 4, 4, 4, 2]
+
+
+def test_surrogates_by_counting(spark):
+    """Random texts: every mention of an entity has one surrogate, no two entities
+    share one, none is a real value, and no real value is left."""
+    rnd = random.Random(8)
+    people = [(g, n, f) for g, names in (("Mr", ("Paul", "Mark", "Gene")), ("Ms", ("Ada", "Ruth", "Joan"))) for n in names for f in ("Quill", "Ashby", "Dorn", "Vance")]
+    mails = [f"user{i}@mail{i % 3}.org" for i in range(20)]
+    ssns = [f"{rnd.randint(100, 899)}-{rnd.randint(10, 99)}-{rnd.randint(1000, 9999)}" for _ in range(20)]
+    given, parts = [], []
+    for i in range(60):
+        own = [" ".join(rnd.choice(people)) for _ in range(2)] + [rnd.choice(mails) for _ in range(2)] + [rnd.choice(ssns)]
+        rnd.shuffle(own)
+        parts.append(own)
+        given.append((i, " | ".join(own)))
+    got = {r.doc_id: r.text.split(" | ") for r in surrogates.replace(spark.createDataFrame(given, "doc_id long, text string"), "k").collect()}
+    to = collections.defaultdict(set)
+    for i, own in enumerate(parts):
+        for old, new in zip(own, got[i], strict=True):
+            to[old].add(new)
+    assert all(len(x) == 1 for x in to.values())
+    new = [next(iter(x)) for x in to.values()]
+    assert len(set(new)) == len(new) and not set(new) & set(to)
+    assert not any(re.search("Quill|Ashby|Dorn|Vance|mail[0-9]", x) for x in new)
+
+
 def test_surrogates_stay_distinct(spark, monkeypatch):
     few = spark.createDataFrame([("ssn", f"{i:09d}") for i in range(400)], "what string, value string")
     narrow = lambda what, value, draw, key: F.concat(F.lit("s"), F.pmod(F.xxhash64(value, draw), F.lit(3000)).cast("string"))
@@ -656,7 +710,7 @@ def test_toxicity_models_by_counting(spark, monkeypatch, least):
     got = {r.doc_id: r.llr for r in toxicity.score(df.select("doc_id", "text"), df.select("doc_id", "toxic")).collect()}
     known = {i: t for i, t, _ in rows if set(re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", t.lower())) <= every}
     assert len(known) > 50
-    assert {i: got[i] for i in known} == pytest.approx({i: evidence(t) for i, t in known.items()}, abs=1e-9)
+    assert {i: got[i] for i in known} == pytest.approx({i: evidence(t) for i, t in known.items()}, abs=1e-5)  # gains are kept in single precision
 
 
 def test_toxicity_of_rare_words_in_many(spark):
