@@ -649,9 +649,9 @@ def brute_evidence(rows, least, discount):
     seen, contexts = [set(), set()], [set(), set()]
     for i, (text, label) in enumerate(rows):
         w = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text.lower())
-        seen[label].update(zip([None, None, *w], [None, *w], w))
+        seen[label].update((i, v, x) for v, x in zip([None, *w], w))
         contexts[label].update((i, v, x) for v, x in zip([None, *w], w))
-    pairs = [collections.Counter((v, w) for _, v, w in p) for p in seen]  # behind how many words
+    pairs = [collections.Counter((v, w) for _, v, w in p) for p in seen]  # in how many documents
     word = [collections.Counter(w for _, _, w in p) for p in contexts]  # in how many contexts
     six, four = ([collections.Counter() for _ in pairs] for _ in range(2))
     for c in (0, 1):
