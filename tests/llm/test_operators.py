@@ -364,7 +364,8 @@ def test_packing_many_sources(spark):
     check_packing(packing.pieces(df, path, window=1024).collect(), ids)
     got = packing.pieces(df, path, targets={"s699": 1.0, "s698": 1.0}, window=64).collect()
     check_packing(got, ids)
-    first = {r.source for r in got if r.sequence_id == 0 and r.offset < 64}
+    named = sum(len(ids[i]) for i, _, s in rows if s in ("s698", "s699"))
+    first = {r.source for r in got if r.sequence_id == 0 and r.offset < named}
     assert first == {"s698", "s699"}  # small sources that are named come first, whatever their size
 
 
