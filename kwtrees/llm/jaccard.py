@@ -46,7 +46,7 @@ WORDS = 5
 #: Two sets link when 100 * intersection >= PERCENT * union.
 PERCENT = 75
 #: Postings of about so many shingles are counted by one task, in so many parts.
-BUCKET_SHINGLES, PARTS = 8_000_000, 4
+BUCKET_SHINGLES, PARTS = 3_000_000, 2
 MIN_BUCKETS, MAX_BUCKETS = 1 << 4, 1 << 16
 #: A shingle that, by the chunks that count it for CHUNK_SETS sets or more, so many
 #: sets hold (and one in MOST_HOT of all shingles) is not gathered to be counted.
