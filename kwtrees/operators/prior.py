@@ -16,8 +16,9 @@ from .joins import join_network, results, tid_text
 from .search import Context, SearchResult, ranked
 
 
-def prior_exhaustive(ctx: Context, k: int | None = None) -> SearchResult:
-    """AND only: networks over keyword subsets, all results, scored 1/size."""
+def prior_results(ctx: Context) -> tuple[DataFrame, int]:
+    """AND only: networks over keyword subsets, all results, scored 1/size; and how
+    many networks there are."""
     subsets = [(r, m) for r, s in ctx.sets.items() for m in s.masks]
     nets = generate_networks_by_subset(ctx.catalog, subsets, ctx.query.m, ctx.query.most)
     query = KeywordQuery(ctx.query.terms, ctx.query.k, "and", ctx.query.most)
@@ -27,7 +28,13 @@ def prior_exhaustive(ctx: Context, k: int | None = None) -> SearchResult:
         union = part if union is None else union.unionByName(part)
     if union is None:
         union = ctx.spark.createDataFrame([], "key bigint, size int, cn string, tids string")
-    return SearchResult(ranked(union, k or ctx.query.k), {"networks": len(nets)})
+    return union, len(nets)
+
+
+def prior_exhaustive(ctx: Context, k: int | None = None) -> SearchResult:
+    """The first k of all results."""
+    union, nets = prior_results(ctx)
+    return SearchResult(ranked(union, k or ctx.query.k), {"networks": nets})
 
 
 def link_rank(edges: DataFrame, rounds: int = 5, damping: float = 0.85) -> DataFrame:

@@ -17,7 +17,7 @@ from .operators.joins import Options, join_network, ordered, results, tid_text
 from .operators.search import Context, ranked
 from .operators.tuple_sets import scored, search_column
 from .plans import estimate as E
-from .plans.networks import Network, count_networks, generate_networks
+from .plans.networks import Network, count_networks, generate_networks, generate_networks_by_subset
 from .query import KeywordQuery
 from .sources import files
 from .sources import index as ix
@@ -309,8 +309,6 @@ def _(s, d):
 
 
 def _prior_sql() -> str:
-    from .plans.networks import generate_networks_by_subset
-
     nets = generate_networks_by_subset(TPCH, [("part", 1), ("customer", 2)], 2, 4)
     union = " UNION ALL ".join(ansi.network_sql(TPCH, n, QAND, key=str(1_000_000 * (UNIT // n.size))) for n in nets)
     body = f"SELECT * FROM ({ansi.RANKED.format(unit=UNIT, source='SELECT * FROM trees')}) w WHERE rank <= 1000"
@@ -431,7 +429,50 @@ def _(s, d):
 
 @add("meas_adaptive_choice", values([("and", "prefix"), ("or", "prefix")], "semantics, choice"))
 def _(s, d):
-    return s.createDataFrame([(q.semantics, search.adaptive_topk(_ctx(s, d, q)).counters["choice"]) for q in (QAND, QOR)], "semantics string, choice string")
+    """By the constant alone, without the floor of one job's worth of results."""
+    return s.createDataFrame([(q.semantics, search.adaptive_topk(_ctx(s, d, q), job_rows=0).counters["choice"]) for q in (QAND, QOR)], "semantics string, choice string")
+
+
+@add("meas_adaptive_choice_jobs", ansi.trees_sql(TPCH, NETS, RELS, QOR, f"SELECT 'or' AS semantics, CASE WHEN count(*) > {search.JOB_ROWS} THEN 'prefix' ELSE 'skip' END AS choice FROM trees"))
+def _(s, d):
+    """With the floor, against the exact number of results."""
+    return s.createDataFrame([("or", search.adaptive_topk(_ctx(s, d)).counters["choice"])], "semantics string, choice string")
+
+
+def _rejected_sql() -> str:
+    every, whole = (" UNION ALL ".join(ansi.network_sql(TPCH, n, q) for n in NETS) for q in (QOR, QAND))
+    return "WITH " + ", ".join([*ansi.relation_ctes(TPCH), *ansi.set_ctes(TPCH, RELS, QOR), f"o AS ({every})", f"a AS ({whole})"]) + " SELECT cn, joined, coalesce(kept, 0) AS kept, joined - coalesce(kept, 0) AS rejected FROM (SELECT cn, count(*) AS joined FROM o GROUP BY cn) x LEFT JOIN (SELECT cn, count(*) AS kept FROM a GROUP BY cn) y USING (cn)"
+
+
+@add("meas_and_rejected", _rejected_sql())
+def _(s, d):
+    """Trees that the test for all words rejects, by network."""
+    c = _ctx(s, d)
+    out = None
+    for n in c.nets:
+        part = join_network(c.catalog, n, c.sets, QOR).agg(F.count("*").alias("joined"), F.count_if(F.col("mask") == QOR.full).alias("kept")).select(F.lit(n.canon).alias("cn"), "joined", "kept", (F.col("joined") - F.col("kept")).alias("rejected"))
+        out = part if out is None else out.unionByName(part)
+    return out.where("joined > 0")
+
+
+@add("prior_all_results", "WITH " + ", ".join([*ansi.relation_ctes(TPCH), *ansi.set_ctes(TPCH, RELS, QAND)]) + " SELECT CAST(key // {u} AS DOUBLE) / CAST(1000000 AS DOUBLE) AS score, size, cn, tids FROM ({t}) z".format(u=UNIT, t=" UNION ALL ".join(ansi.network_sql(TPCH, n, QAND, key=str(1_000_000 * (UNIT // n.size))) for n in generate_networks_by_subset(TPCH, [("part", 1), ("customer", 2)], 2, 4))))
+def _(s, d):
+    """The earlier system's answers, all of them."""
+    return prior.prior_results(_ctx(s, d, QAND))[0].select(shown("key").alias("score"), "size", "cn", "tids")
+
+
+# Queries whose answers span several networks and scores: document words on the
+# complaints schema, and three words on a cycle of keys, where the same tuples can be
+# joined in two ways.
+QNOTES = {sem: KeywordQuery(("thble", "ring"), 10, sem, 3) for sem in ("or", "and")}
+QCYCLE = {sem: KeywordQuery(("000000003", "building", "high"), 25, sem, 4) for sem in ("or", "and")}
+_CYCLE_RELS = ("supplier", "customer", "orders")
+_CYCLE_NETS = generate_networks(TPCH, _CYCLE_RELS, 3, 4)
+for _name, _strategy in search.STRATEGIES.items():
+    for _sem in ("or", "and"):
+        add(f"topk_notes_{_name}_{_sem}", ansi.topk_sql(COMPLAINTS, generate_networks(COMPLAINTS, ("notes", "part"), 2, 3), ("notes", "part"), QNOTES[_sem]))(lambda s, d, f=_strategy, q=QNOTES[_sem]: f(_ctx(s, d, q, "complaints", ("notes", "part"))).rows)
+    if "single" not in _name:  # each network to its own end: every long one is walked in full
+        add(f"topk_cycle_{_name}", ansi.topk_sql(TPCH, _CYCLE_NETS, _CYCLE_RELS, QCYCLE["and"]))(lambda s, d, f=_strategy: f(_ctx(s, d, QCYCLE["and"], "tpch", _CYCLE_RELS)).rows)
 
 
 def _overlap_sql() -> str:
