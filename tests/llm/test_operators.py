@@ -737,6 +737,34 @@ def test_toxicity_blocks(spark, monkeypatch, docs, sf):
     assert values() == whole and kept() == ordinary and len(whole) == twice.count()
 
 
+def test_toxicity_shuffles_no_texts(spark):
+    # one long word a text: hardly a pair to count, and ten megabytes of text
+    word = F.array_join(F.transform(F.sequence(F.lit(1), F.lit(500)), lambda x: F.md5(F.concat_ws("-", "id", x))), "")
+    docs = spark.range(600).select(F.col("id").alias("doc_id"), word.alias("text"))
+    labels = docs.select("doc_id", (F.col("doc_id") % 4 == 0).cast("int").alias("toxic"))
+    sc = spark.sparkContext._jsc.sc()
+
+    def written():
+        sc.listenerBus().waitUntilEmpty()
+        every = sc.statusStore().executorList(False)
+        return sum(every.apply(i).totalShuffleWrite() for i in range(every.size()))
+
+    before = written()
+    toxicity.train(docs, labels)
+    assert written() - before < 1 << 20
+
+
+def test_toxicity_labels_in_blocks(spark, monkeypatch):
+    # a row given twice, an id with both labels, rows without labels: as in one block
+    rows = [(i, f"lemon stone{i % 7} " + "vorkel drasto " * (i % 3 == 0)) for i in range(400)]
+    docs = spark.createDataFrame([*rows, *rows[:50], (None, "lemon vorkel")], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(300)] + [(i, 1) for i in range(40)] + [(None, 1)], "doc_id long, toxic int")
+    values = lambda: sorted((r.doc_id or -1, r.n_words, round(r.llr, 5), round(r.score, 5)) for r in toxicity.score(docs, labels).collect())
+    whole = values()
+    monkeypatch.setattr(toxicity, "LABEL_ROWS", 50)
+    assert values() == whole and len(whole) == docs.count() and len({x[2] for x in whole}) > 2
+
+
 # ------------------------------------------------------------------------ op 10
 def test_url_rules(spark):
     def expect(url):
