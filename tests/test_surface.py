@@ -25,7 +25,7 @@ def test_entry(spark):
     assert set(entry.oracle_sql()) <= set(entry.queries())
 
 
-@pytest.mark.parametrize("name", ["cn_counts_by_m", "cn_list_complaints", "cn_list_tpch"])
+@pytest.mark.parametrize("name", ["cn_counts_by_m", "cn_list_complaints", "cn_list_tpch", "cn_subset_counts"])
 def test_networks_follow_the_tables(spark, sf, tmp_path, name):
     """Where no part holds a word, its networks are not there."""
     import os
